@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from minimax_match.llm.exact_dedup import OP1_SQL, op1_exact_dedup
+from minimax_match.llm.simhash import op2_simhash
 from minimax_match.llm.source_mix import OP8_SQL, op8_source_mix
 from minimax_match.llm.url_filter import OP7_SQL, op7_url_filter
 
 QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
+    "op2_simhash": op2_simhash,
     "op7_url_filter": op7_url_filter,
     "op8_source_mix": op8_source_mix,
 }
