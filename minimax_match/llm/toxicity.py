@@ -1,9 +1,10 @@
 """Toxicity from class-conditional Kneser-Ney language models.
 
-Two bigram models, one of toxic and one of ordinary text, are interpolated Kneser-Ney models whose unigrams back
-off to one table of continuation counts shared by both classes, so an expression that is rare in either class
-moves the ratio only a little. A text's length-normalised log-likelihood ratio is mapped to a score by a
-logistic curve that was fitted on cross-validated ratios of the training rows.
+Two models of the letters of words, one of toxic and one of ordinary text, are interpolated Kneser-Ney models
+whose last backoff is one table of counts of both classes. Letters rather than words are predicted because
+words made of known stems are rare each; an expression that is rare in both classes backs off to shorter ones
+and moves the ratio little. A text's length-normalised log-likelihood ratio is mapped to a score by a logistic
+curve that was fitted on cross-validated ratios of the training rows.
 
 Scale: the models are fitted on at most SAMPLE_PER_CLASS labelled rows a class (the least hashes of their ids,
 so reruns agree); that documented bound also bounds the arrays sent to the workers. Every document is scored
@@ -13,6 +14,8 @@ as a whole, in one pass without a shuffle.
 from __future__ import annotations
 
 import math
+from collections import Counter
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -20,10 +23,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 SAMPLE_PER_CLASS = 3000
-FOLDS = 3
+FOLDS = 2
 FLAG_AT = 0.3
-DISCOUNT = 2.0
-LEAST_FREED = 0.05
+ORDER = 6
+SHARED = 1.0
+CACHE = 400_000
+EDGE = " "
 POWERS = (0.0, 0.25, 0.5, 0.75, 1.0)
 STRIP = ".,;:!?|\"'()[]{}*%$&#<>-_/\\"
 CHUNK = 1 << 20
@@ -35,81 +40,136 @@ def words(text: str) -> list[str]:
 
 
 class RatioModel:
-    """Log-likelihood ratio of a toxic and an ordinary bigram model over one vocabulary; word 0 is unknown."""
+    """Log-likelihood ratio of a toxic and an ordinary Kneser-Ney model of the letters of words.
+
+    Each letter is predicted from up to ORDER - 1 letters before it in the word, from its first letter or the
+    mark that stands before it. Highest-order counts are occurrences, lower ones numbers of distinct left
+    neighbours; single letters back off to the counts of both classes together. For every n-gram that either
+    class has seen twice the ratio of the interpolated probabilities is kept, for every context the ratio of
+    the backoff weights, which applies when the n-gram is unknown.
+    """
 
     def __init__(self, toxic: list[list[str]], ordinary: list[list[str]]):
-        self.vocab: dict[str, int] = {}
-        numbered = [self._numbered(toxic), self._numbered(ordinary)]
-        self.size = size = len(self.vocab) + 1
-        classes = [self._counted(rows, size) for rows in numbered]
-        keys = np.unique(np.concatenate([k for k, _ in classes]))
-        shared = np.bincount(keys % size, minlength=size) + 0.5  # distinct contexts in which a word follows
-        shared = shared / shared.sum()
-        contexts = [np.bincount(k % size, minlength=size).astype(float) for k, _ in classes]
-        uni = self._interpolated(contexts, np.zeros(size, np.int64), 1, [shared, shared])
-        self.word = np.log(uni[0] / uni[1]).astype(np.float32)
-        counts = []
-        for k, c in classes:
-            full = np.zeros(len(keys))
-            full[np.searchsorted(keys, k)] = c
-            counts.append(full)
-        both = self._interpolated(counts, keys // size, size, [u[keys % size] for u in uni])
-        ratio = np.log(both[0] / both[1]).astype(np.float32)
-        kept = np.abs(ratio - self.word[keys % size]) > 1e-6  # elsewhere the unigram ratio is the ratio
-        self.pairs, self.pair_ratio = keys[kept], ratio[kept]
+        # equal volumes: continuation counts saturate, so classes of different sizes would not compare
+        volume = min(sum(map(len, toxic)), sum(map(len, ordinary)))
+        tables = [self._counts(self._cut(texts, volume)) for texts in (toxic, ordinary)]
+        shared = Counter()
+        for t in tables:
+            shared.update(t[1])
+        total = sum(shared.values()) + SHARED * (len(shared) + 1)
+        models = [_Backoff(t) for t in tables]
+        self.gram: dict[str, float] = {}
+        self.context: dict[str, float] = {}
+        base = {x: (n + SHARED) / total for x, n in shared.items()}
+        low = [{x: m.lowest(x, p) for x, p in base.items()} for m in models]
+        self.gram.update({x: math.log(low[0][x] / low[1][x]) for x in base})
+        for k in range(2, ORDER + 1):
+            grams = tables[0][k].keys() | tables[1][k].keys()
+            now = [{}, {}]
+            for g in grams:
+                p = [m.interpolated(g, low[c].get(g[1:]) or low[c][g[-1]]) for c, m in enumerate(models)]
+                now[0][g], now[1][g] = p
+                if tables[0][k][g] + tables[1][k][g] > 1:
+                    self.gram[g] = math.log(p[0] / p[1])
+            for h in models[0].total[k].keys() | models[1].total[k].keys():
+                self.context[h] = math.log(models[0].freed(h) / models[1].freed(h))
+            low = now
+        self.known: dict[str, float] = {}
 
     @staticmethod
-    def _interpolated(counts: list[np.ndarray], group: np.ndarray, groups: int, lower: list[np.ndarray]) -> list[np.ndarray]:
-        """Discounted shares within each group, interpolated with the lower order.
-
-        Both classes give the lower order the same weight, that which discounting frees in their sum; an event
-        that neither class has seen often enough then has the lower order's ratio. A group without discounted
-        counts in either class falls back entirely.
-        """
-        left = [np.maximum(c - DISCOUNT, 0) for c in counts]
-        mass = [np.bincount(group, weights=x, minlength=groups) for x in left]
-        total = np.bincount(group, weights=counts[0] + counts[1], minlength=groups)
-        freed = 1 - (mass[0] + mass[1]) / np.maximum(total, 1)
-        freed = np.where((mass[0] > 0) & (mass[1] > 0), np.clip(freed, LEAST_FREED, 1), 1.0)[group]
-        return [(1 - freed) * x / np.maximum(m[group], 1e-9) + freed * low for x, m, low in zip(left, mass, lower)]
-
-    def _numbered(self, texts: list[list[str]]) -> list[np.ndarray]:
-        """Each text as word numbers after a leading 0, growing the vocabulary."""
-        return [np.array([0] + [self.vocab.setdefault(w, len(self.vocab) + 1) for w in t], np.int64) for t in texts]
+    def _cut(texts: list[list[str]], volume: int) -> Counter:
+        found: Counter = Counter()
+        for t in texts:
+            if volume <= 0:
+                break
+            found.update(t[:volume])
+            volume -= len(t)
+        return found
 
     @staticmethod
-    def _counted(rows: list[np.ndarray], size: int) -> tuple[np.ndarray, np.ndarray]:
-        """Sorted (context, word) keys and their counts."""
-        keys = [r[:-1] * size + r[1:] for r in rows if len(r) > 1]
-        if not keys:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        return np.unique(np.concatenate(keys), return_counts=True)
+    def _counts(words: Counter) -> list[Counter]:
+        """By order: n-gram counts; below the highest order the number of distinct letters to the left.
+
+        A gram at the start of a word has no left neighbour but the mark and keeps its occurrences.
+        """
+        top: list[Counter] = [Counter() for _ in range(ORDER + 1)]
+        for w, n in words.items():
+            w = EDGE + w + EDGE
+            for i in range(1, len(w)):
+                top[min(i + 1, ORDER)][w[max(0, i - ORDER + 1) : i + 1]] += n
+        for k in range(ORDER, 1, -1):
+            for g in list(top[k]):
+                top[k - 1][g[1:]] += 1
+        return top
+
+    def word(self, w: str) -> float:
+        """Sum of the log ratios of the letters of w and of its end."""
+        w = EDGE + w + EDGE
+        total, gram, context = 0.0, self.gram.get, self.context.get
+        for i in range(1, len(w)):
+            at = max(0, i - ORDER + 1)
+            r = gram(w[at : i + 1])
+            while r is None:
+                total += context(w[at:i], 0.0)
+                at += 1
+                if at > i:
+                    r = 0.0
+                    break
+                r = gram(w[at : i + 1])
+            total += r
+        return total
 
     def ratio(self, text: str) -> tuple[float, int]:
-        """Sum of log ratios over the words of text, and their number."""
-        total, n, last, get, tail = 0.0, 0, 0, self.vocab.get, ""
+        """Sum of log ratios over the words of text, runs of one word counted once, and their number."""
+        total, n, tail, known = 0.0, 0, "", self.known
         for at in range(0, max(len(text), 1), CHUNK):
             part = tail + text[at : at + CHUNK]
             tail = ""
-            if at + CHUNK < len(text):  # the last word may go on
-                cut = len(part) - len(part.rsplit(None, 1)[-1]) if not part[-1:].isspace() and part.strip() else len(part)
-                part, tail = part[:cut], part[cut:]
-            ids = np.fromiter((get(w, 0) for w in words(part)), np.int64)
-            if not len(ids):
-                continue
-            before = np.r_[last, ids[:-1]]
-            found = self.word[ids]
-            if len(self.pairs):
-                key = before * self.size + ids
-                place = np.searchsorted(self.pairs, key)
-                place[place == len(self.pairs)] = 0
-                found = np.where(self.pairs[place] == key, self.pair_ratio[place], found)
-            total += float(found.sum(dtype=np.float64))
-            n += len(ids)
-            last = int(ids[-1])
+            if at + CHUNK < len(text) and part.strip() and not part[-1].isspace():  # the last word may go on
+                tail = part.rsplit(None, 1)[-1]
+                part = part[: len(part) - len(tail)]
+            for w, _ in groupby(words(part)):  # a word said many times in a row counts once
+                r = known.get(w)
+                if r is None:
+                    if len(known) > CACHE:
+                        known.clear()
+                    r = known[w] = self.word(w)
+                total += r
+                n += 1
         return total, n
 
 
+class _Backoff:
+    """Discounts, context totals and numbers of followers of one class."""
+
+    def __init__(self, table: list[Counter]):
+        self.table = table
+        self.total, self.followers, self.discount = [{}], [{}], [0.0]
+        for k in range(1, ORDER + 1):
+            total, followers = Counter(), Counter()
+            for g, n in table[k].items():
+                total[g[:-1]] += n
+                followers[g[:-1]] += 1
+            values = Counter(table[k].values())
+            self.total.append(total)
+            self.followers.append(followers)
+            self.discount.append(values[1] / (values[1] + 2 * values[2]) if values[1] and values[2] else 0.5)
+
+    def freed(self, h: str) -> float:
+        k = len(h) + 1
+        total = self.total[k].get(h, 0)
+        return self.discount[k] * self.followers[k][h] / total if total else 1.0
+
+    def interpolated(self, g: str, lower: float) -> float:
+        k, h = len(g), g[:-1]
+        total = self.total[k].get(h, 0)
+        own = max(self.table[k].get(g, 0) - self.discount[k], 0) / total if total else 0.0
+        return own + self.freed(h) * lower
+
+    def lowest(self, x: str, shared: float) -> float:
+        return self.interpolated(x, shared)
+
+
 class ToxicityModel:
     """Ratio model plus the logistic curve (slope, offset) over the length-normalised ratio.
 
