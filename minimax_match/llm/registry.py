@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from minimax_match.llm.exact_dedup import OP1_SQL, op1_exact_dedup
+from minimax_match.llm.media_avi import op10_media_avi
 from minimax_match.llm.packing import op5_packing
 from minimax_match.llm.simhash import op2_simhash
 from minimax_match.llm.source_mix import OP8_SQL, op8_source_mix
@@ -16,6 +17,7 @@ QUERIES = {
     "op6_toxicity": op6_toxicity,
     "op7_url_filter": op7_url_filter,
     "op8_source_mix": op8_source_mix,
+    "op10_media_avi": op10_media_avi,
 }
 SQL = {"op1_exact_dedup": OP1_SQL, "op7_url_filter": OP7_SQL, "op8_source_mix": OP8_SQL}
 
