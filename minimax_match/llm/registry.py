@@ -7,12 +7,14 @@ from minimax_match.llm.media_avi import op10_media_avi
 from minimax_match.llm.packing import op5_packing
 from minimax_match.llm.simhash import op2_simhash
 from minimax_match.llm.source_mix import OP8_SQL, op8_source_mix
+from minimax_match.llm.token_count import op3_token_count
 from minimax_match.llm.toxicity import op6_toxicity
 from minimax_match.llm.url_filter import OP7_SQL, op7_url_filter
 
 QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
     "op2_simhash": op2_simhash,
+    "op3_token_count": op3_token_count,
     "op5_packing": op5_packing,
     "op6_toxicity": op6_toxicity,
     "op7_url_filter": op7_url_filter,
