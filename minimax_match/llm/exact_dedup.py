@@ -17,6 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from minimax_match.llm.rows import keep_rows, unique_rows
 from minimax_match.plans.tables import materialise
 
 BLOCK_BYTES = 2048
@@ -135,9 +136,10 @@ def exact_dedup(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", blo
 
 
 def drop_exact_duplicates(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """docs without the rows that exact_dedup() doesn't keep; doc_id must be unique, all columns stay."""
-    kept = exact_dedup(docs, text, doc_id).where("kept").select(F.col("doc_id").alias("__kept"))
-    return docs.join(kept, docs[doc_id].eqNullSafe(F.col("__kept")), "left_semi")
+    """docs without the rows that exact_dedup() doesn't keep; all columns stay, of repeated rows one."""
+    rows, key = unique_rows(docs, doc_id)
+    kept = exact_dedup(rows, text, key).where("kept").select("doc_id")
+    return keep_rows(rows, key, kept).select(*docs.columns)
 
 
 def op1_exact_dedup(spark, sf_dir: str) -> DataFrame:

@@ -20,7 +20,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
+from minimax_match.llm.rows import keep_rows, unique_rows
 from minimax_match.plans.components import connected_components
 from minimax_match.plans.tables import materialise
 
@@ -80,7 +82,7 @@ def fingerprints(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", sh
             found = [fingerprint(t.as_py(), shingle, seed) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(found, pa.int64())], names=["doc_id", "fp"])
 
-    return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, fp long")
+    return docs.mapInArrow(run, StructType([StructField("doc_id", docs.schema["doc_id"].dataType), StructField("fp", LongType())]))
 
 
 def variant_masks(free: int = ALL) -> list[int]:
@@ -222,9 +224,10 @@ def near_duplicates(docs: DataFrame, text: str = "text", doc_id: str = "doc_id",
 
 
 def drop_near_duplicates(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", **options) -> DataFrame:
-    """docs with the least doc_id of each component; doc_id must be unique, all columns stay."""
-    kept = near_duplicates(docs, text, doc_id, **options).where("doc_id <=> component_id").select(F.col("doc_id").alias("__kept"))
-    return docs.join(kept, docs[doc_id].eqNullSafe(F.col("__kept")), "left_semi")
+    """docs with the row of the least doc_id of each component (nulls last); all columns stay."""
+    rows, key = unique_rows(docs, doc_id)
+    kept = near_duplicates(rows, text, key, **options).where("doc_id = component_id").select("doc_id")
+    return keep_rows(rows, key, kept).select(*docs.columns)
 
 
 def op2_simhash(spark, sf_dir: str) -> DataFrame:

@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from minimax_match.llm.rows import fresh, unique_rows
 from minimax_match.plans.tables import materialise
 
 WEIGHTS = (5, 2, 1)
@@ -66,17 +67,17 @@ def water_fill(sources: DataFrame, weights=WEIGHTS, max_epochs: int = MAX_EPOCHS
 
 def mix_sources(
     docs: DataFrame, text: str = "text", source: str = "source", doc_id: str = "doc_id",
-    weights=WEIGHTS, max_epochs: int = MAX_EPOCHS, seed: int = SEED,
+    weights=WEIGHTS, max_epochs: int = MAX_EPOCHS, seed: int = SEED, hashed: str | None = None,
 ) -> DataFrame:
     """Repetitions of each document in the mix, one row per input row.
 
     Returns doc_id, source, size (words), source_size, target, repetitions, taken (= size * repetitions). The
     fractional set is ordered by md5 of seed and doc_id, so reruns and other cluster sizes agree; a document
     is in it if at least half of its words lie below the remainder. Null texts and texts without words have
-    size 0 and 0 words are taken; a null source is a source of its own; a null doc_id hashes as an empty one.
+    size 0 and 0 words are taken; another column may be named to be hashed instead; a null source is a source of its own; a null doc_id hashes as an empty one.
     An empty table gives an empty result. Other columns are ignored.
     """
-    digest = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(doc_id).cast("string"), F.lit(""))))
+    digest = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(hashed or doc_id).cast("string"), F.lit(""))))
     order = F.conv(F.substring(digest, 1, HASH_DIGITS), 16, 10).cast("long")
     sized = materialise(
         docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"), order.alias("h")),
@@ -114,11 +115,14 @@ def mix_sources(
     )
 
 
-def mixed_documents(docs: DataFrame, **options) -> DataFrame:
-    """docs with each row repeated as often as the mix takes it; doc_id must be unique, all columns stay."""
-    taken = mix_sources(docs, **options).where("repetitions > 0").select(F.col("doc_id").alias("__id"), "repetitions")
-    times = docs.join(taken, docs[options.get("doc_id", "doc_id")].eqNullSafe(F.col("__id")))
-    return times.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("repetitions")))).select(*docs.columns)
+def mixed_documents(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataFrame:
+    """docs with each row repeated as often as the mix takes it, or left out; all columns stay."""
+    rows, key = unique_rows(docs, doc_id)
+    match, times = fresh(rows, "__match"), fresh(rows, "__times")
+    taken = mix_sources(rows, doc_id=key, hashed=doc_id, **options).where("repetitions > 0").select(
+        F.col("doc_id").alias(match), F.explode(F.sequence(F.lit(1), F.col("repetitions"))).alias(times)
+    )
+    return rows.join(taken, rows[key] == F.col(match)).select(*[rows[c] for c in docs.columns])
 
 
 def op8_source_mix(spark, sf_dir: str) -> DataFrame:

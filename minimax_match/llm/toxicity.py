@@ -19,8 +19,11 @@ from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
+
+from minimax_match.llm.rows import fresh
 
 SAMPLE_PER_CLASS = 3000
 FOLDS = 2
@@ -220,7 +223,7 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, rounds: int = 60) -> tuple[float,
     return float(beta[0] / scale), float(beta[1])
 
 
-def held_out(doc_id) -> "Column":  # noqa: F821
+def held_out(doc_id: Column) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))) % 4 == 2
 
 
@@ -259,15 +262,13 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, text: str = "text", co
             found = [model.score(str(t) if (t := x.as_py()) is not None else "") for x in b.column(at)]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(found, pa.float64())], names=[*kept, column])
 
-    from pyspark.sql.types import DoubleType, StructField, StructType
-
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(column, DoubleType())]))
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, at: float = FLAG_AT) -> DataFrame:
     """docs without those that score at least at; all columns stay."""
-    scored = score_toxicity(docs, fit(docs, labels), column="__toxicity")
-    return scored.where(F.col("__toxicity") < at).drop("__toxicity")
+    column = fresh(docs, "__toxicity")
+    return score_toxicity(docs, fit(docs, labels), column=column).where(F.col(column) < at).drop(column)
 
 
 def op6_toxicity(spark, sf_dir: str) -> DataFrame:
