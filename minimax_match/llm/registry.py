@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from minimax_match.llm.exact_dedup import OP1_SQL, op1_exact_dedup
+from minimax_match.llm.html_extract import op4_html_extract
 from minimax_match.llm.media_avi import op10_media_avi
 from minimax_match.llm.packing import op5_packing
 from minimax_match.llm.simhash import op2_simhash
@@ -16,6 +17,7 @@ QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
     "op2_simhash": op2_simhash,
     "op3_token_count": op3_token_count,
+    "op4_html_extract": op4_html_extract,
     "op5_packing": op5_packing,
     "op6_toxicity": op6_toxicity,
     "op7_url_filter": op7_url_filter,
