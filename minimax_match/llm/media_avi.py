@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 WIDTH = 64
 ROWS = 16
 FRAMES_PER_SECOND = 25
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 512 << 10
 BINS = 64
 WINDOW = 8
 FACTOR = 3.0
