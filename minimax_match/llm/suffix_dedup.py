@@ -24,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from zstandard import ZstdCompressor, ZstdDecompressor
 
 MIN_BYTES = 50
 GRAM = 24
@@ -299,6 +300,7 @@ def _shared_hashes(table: pa.Table) -> pa.Table:
 
 def _context_rows(length: int, shards: int):
     def run(docs: pa.Table, found: pa.Table) -> pa.Table:
+        shrink = ZstdCompressor(level=3).compress
         out = {c: [] for c in ("shard", "b", "start", "value", "size", "owner", "bytes")}
         if docs.num_rows and found.num_rows:
             batch = _Batch(docs, length)
@@ -317,7 +319,7 @@ def _context_rows(length: int, shards: int):
                 for c, x in (
                     ("shard", int(shard[p[0]])), ("b", docs.column("b")[0].as_py()), ("start", start[p].tobytes()),
                     ("value", value[p].tobytes()), ("size", size[p].astype(np.uint8).tobytes()),
-                    ("owner", owner[p].tobytes()), ("bytes", rows[p][inside].tobytes()),
+                    ("owner", owner[p].tobytes()), ("bytes", shrink(rows[p][inside].tobytes())),
                 ):
                     out[c].append(x)
         kinds = [pa.int64(), pa.int64()] + [pa.binary()] * 5
@@ -332,7 +334,8 @@ def _resolve(length: int):
         read = {c: [x.as_py() for x in table.column(c)] for c in ("start", "value", "size", "owner", "bytes")}
         value, owner = (np.frombuffer(b"".join(read[c]), t) for c, t in (("value", np.uint64), ("owner", np.int64)))
         size = np.frombuffer(b"".join(read["size"]), np.uint8).astype(np.int64)
-        flat = np.frombuffer(b"".join(read["bytes"]), np.uint8)
+        grow = ZstdDecompressor().decompress
+        flat = np.frombuffer(b"".join(map(grow, read["bytes"])), np.uint8)
         rows = _padded(flat, np.cumsum(size) - size, size, _row_bytes(length))
         first, member = distinct_rows(value, size, rows)
         best = np.full(len(first), LATE)
