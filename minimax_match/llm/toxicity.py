@@ -25,7 +25,7 @@ from pyspark.sql.types import DoubleType, StructField, StructType
 
 from minimax_match.llm.rows import fresh
 
-SAMPLE_PER_CLASS = 3000
+SAMPLE_PER_CLASS = 2500
 FOLDS = 2
 FLAG_AT = 0.3
 ORDER = 6
@@ -52,9 +52,9 @@ class RatioModel:
     the backoff weights, which applies when the n-gram is unknown.
     """
 
-    def __init__(self, toxic: list[list[str]], ordinary: list[list[str]]):
+    def __init__(self, toxic: list[str], ordinary: list[str]):
         # equal volumes: continuation counts saturate, so classes of different sizes would not compare
-        volume = min(sum(map(len, toxic)), sum(map(len, ordinary)))
+        volume = min(sum(len(words(t)) for t in texts) for texts in (toxic, ordinary))
         tables = [self._counts(self._cut(texts, volume)) for texts in (toxic, ordinary)]
         shared = Counter()
         for t in tables:
@@ -80,13 +80,15 @@ class RatioModel:
         self.known: dict[str, float] = {}
 
     @staticmethod
-    def _cut(texts: list[list[str]], volume: int) -> Counter:
+    def _cut(texts: list[str], volume: int) -> Counter:
+        """Counts of the first volume words; texts are split one by one, never held as words."""
         found: Counter = Counter()
         for t in texts:
             if volume <= 0:
                 break
-            found.update(t[:volume])
-            volume -= len(t)
+            some = words(t)[:volume]
+            found.update(some)
+            volume -= len(some)
         return found
 
     @staticmethod
@@ -180,7 +182,7 @@ class ToxicityModel:
     """
 
     def __init__(self, toxic: list[str], ordinary: list[str], folds: int = FOLDS):
-        split = [[words(t) for t in toxic], [words(t) for t in ordinary]]
+        split = [toxic, ordinary]
         x, y = [], []
         if all(len(s) >= folds for s in split):
             for f in range(folds):

@@ -54,7 +54,7 @@ def test_edges(spark):
 
 
 def test_chunks_do_not_matter(monkeypatch):
-    model = tx.RatioModel([["bad", "worse"]] * 5, [["good", "better"]] * 5)
+    model = tx.RatioModel(["bad worse"] * 5, ["good better"] * 5)
     text = "bad good  better \n worse unseen " * 9
     whole = model.ratio(text)
     monkeypatch.setattr(tx, "CHUNK", 11)
@@ -63,7 +63,7 @@ def test_chunks_do_not_matter(monkeypatch):
 
 
 def test_probabilities_sum_to_one():
-    words = [list("abcab"), ["abc", "abd", "b", "cab", "abcabcab"] * 3]
+    words = ["a b c a b", "abc abd b cab abcabcab " * 3]
     table = tx.RatioModel._counts(tx.RatioModel._cut(words, 99))
     m = tx._Backoff(table)
     letters = set("abcd ")
