@@ -18,6 +18,8 @@ number of bytes at any size of input. Texts are shuffled once by batch and rerea
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,8 +30,11 @@ from zstandard import ZstdCompressor, ZstdDecompressor
 
 MIN_BYTES = 50
 GRAM = 24
-BATCH_BYTES = 12 << 20
-SHARD_BYTES = 8 << 20
+BATCH_BYTES = 3 << 20
+SHARD_BYTES = 6 << 20
+#: Hashes are short, so a shard of them may stand for more text.
+HASH_SHARD = 16
+KERNEL_BYTES = 256 << 10
 BLOCK = 1 << 15
 LATE = np.iinfo(np.int64).max
 HASH_BITS = 47
@@ -153,7 +158,7 @@ def _gram_hashes(data: np.ndarray, n: int) -> np.ndarray:
     return h
 
 
-def contexts(data: np.ndarray, ends: np.ndarray, length: int = MIN_BYTES) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def window_contexts(data: np.ndarray, ends: np.ndarray, length: int = MIN_BYTES) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(start, windows, hash, document) of the contexts of documents that end at ends in data.
 
     A context is a run of windows with one least gram hash, of at most as many windows as a gram can be least in.
@@ -249,7 +254,7 @@ class _Batch:
         self.sizes = np.array([len(t) for t in self.texts], np.int64)
         self.ends = np.cumsum(self.sizes)
         self.data = np.frombuffer(b"".join(self.texts), np.uint8)
-        self.start, self.windows, self.value, self.document = contexts(self.data, self.ends, length)
+        self.start, self.windows, self.value, self.document = window_contexts(self.data, self.ends, length)
 
     def distinct(self, chosen: np.ndarray, length: int):
         size = self.windows[chosen] + length - 1
@@ -257,6 +262,20 @@ class _Batch:
         return size, rows, *distinct_rows(self.value[chosen], size, rows)
 
 
+def _give_back(run):
+    """run, after which freed memory goes back to the system: workers live on through all stages of a query."""
+
+    def wrapped(*tables: pa.Table) -> pa.Table:
+        out = run(*tables)
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # only glibc keeps freed pages
+            ctypes.CDLL(None).malloc_trim(0)
+        return out
+
+    # the number of tables tells a group from a co-group
+    return (lambda left, right: wrapped(left, right)) if run.__code__.co_argcount == 2 else (lambda table: wrapped(table))
+
+
 def _hash_rows(length: int, shards: int):
     def run(table: pa.Table) -> pa.Table:
         batch = _Batch(table, length)
@@ -328,6 +347,18 @@ def _context_rows(length: int, shards: int):
     return run
 
 
+def _parts(value: np.ndarray, size: np.ndarray) -> Iterator[slice]:
+    """Slices of about KERNEL_BYTES of texts that don't cut a run of equal hashes; one run may be larger."""
+    heads = np.flatnonzero(np.r_[True, value[1:] != value[:-1]]) if len(value) else np.zeros(0, np.int64)
+    stops = np.r_[heads[1:], len(value)]
+    ends = np.cumsum(size)[stops - 1] if len(heads) else heads
+    at = done = 0
+    while at < len(heads):
+        upto = max(at + 1, int(np.searchsorted(ends, done + KERNEL_BYTES, "right")))
+        yield slice(int(heads[at]), int(stops[upto - 1]))
+        at, done = upto, int(ends[upto - 1])
+
+
 def _resolve(length: int):
     def run(table: pa.Table) -> pa.Table:
         """Least owners of the windows of all contexts of a shard, in runs, for each batch."""
@@ -349,10 +380,11 @@ def _resolve(length: int):
         heads = np.r_[True, value[order][1:] != value[order][:-1]]
         group = np.cumsum(heads) - 1
         several = order[np.bincount(group)[group] > 1]
-        if len(several):
-            text = rows[several][np.arange(rows.shape[1]) < size[several][:, None]]
-            place = np.repeat(offset[several] - (np.cumsum(windows[several]) - windows[several]), windows[several]) + np.arange(windows[several].sum())
-            least[place] = least_owner(text, size[several], best[several], length)
+        for part in _parts(value[several], size[several]):
+            some = several[part]
+            text = rows[some][np.arange(rows.shape[1]) < size[some][:, None]]
+            place = np.repeat(offset[some] - (np.cumsum(windows[some]) - windows[some]), windows[some]) + np.arange(windows[some].sum())
+            least[place] = least_owner(text, size[some], best[some], length)
         # runs of equal owners within each context
         change = np.r_[True, least[1:] != least[:-1]]
         change[offset] = True
@@ -442,14 +474,14 @@ def remove_repeats(
     total = chosen.agg(F.sum(F.length("t"))).first()[0] or 0
     batches, shards = 1 + total // batch_bytes, 1 + total // shard_bytes
     batched = chosen.withColumn("b", F.pmod(F.xxhash64("doc_id"), F.lit(batches))).groupBy("b")
-    hashes = batched.applyInArrow(_hash_rows(length, shards), "shard long, b long, hashes binary")
+    hashes = batched.applyInArrow(_give_back(_hash_rows(length, 1 + shards // HASH_SHARD)), "shard long, b long, hashes binary")
     shared = hashes.groupBy("shard").applyInArrow(_shared_hashes, "b long, shared binary")
     texts = batched.cogroup(shared.groupBy("b")).applyInArrow(
-        _context_rows(length, shards), "shard long, b long, start binary, value binary, size binary, owner binary, bytes binary"
+        _give_back(_context_rows(length, shards)), "shard long, b long, start binary, value binary, size binary, owner binary, bytes binary"
     )
-    owners = texts.groupBy("shard").applyInArrow(_resolve(length), "b long, start binary, runs binary, sizes binary, owners binary")
+    owners = texts.groupBy("shard").applyInArrow(_give_back(_resolve(length)), "b long, start binary, runs binary, sizes binary, owners binary")
     return batched.cogroup(owners.groupBy("b")).applyInArrow(
-        _removed(length), "doc_id long, n_bytes long, spans array<struct<start:long,stop:long>>, kept binary"
+        _give_back(_removed(length)), "doc_id long, n_bytes long, spans array<struct<start:long,stop:long>>, kept binary"
     )
 
 

@@ -54,9 +54,9 @@ def test_contexts_cover_each_window_once(monkeypatch):
     sizes = np.array([0, 10, 49, 50, 51, 400, 0, 3000])
     data = rng.integers(0, 3, sizes.sum()).astype(np.uint8)
     data[600:1500] = np.tile(data[600:606], 150)
-    whole = sd.contexts(data, np.cumsum(sizes))
+    whole = sd.window_contexts(data, np.cumsum(sizes))
     monkeypatch.setattr(sd, "BLOCK", 64)
-    blocks = sd.contexts(data, np.cumsum(sizes))
+    blocks = sd.window_contexts(data, np.cumsum(sizes))
     assert all((a == b).all() for a, b in zip(whole, blocks))
     start, windows, _, document = whole
     seen = np.concatenate([np.arange(a, a + n) for a, n in zip(start, windows)])
@@ -76,6 +76,7 @@ def test_small_cases(spark, options):
     assert run(spark, []) == []
 
 
-def test_given_documents(spark, sf):
+def test_given_documents(spark, sf, monkeypatch):
+    monkeypatch.setattr(sd, "KERNEL_BYTES", 2000)
     rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     assert run(spark, rows, batch_bytes=50000, shard_bytes=20000) == brute_spans(rows)
