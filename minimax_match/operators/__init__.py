@@ -1 +1 @@
-
+"""Operators over frames."""

@@ -1 +1 @@
-
+"""Readers, writers and the experiments' instances."""
