@@ -28,6 +28,7 @@ class Assignment:
         self.free = problem.room.copy()
         self.costs: list[dict[int, object]] = [{} for _ in range(problem.n)]
         self.heap: list[tuple] = []
+        self.size = 0
 
     def add(self, o: int, p: int, by: int, cost) -> None:
         """Serve o by p with `by` more; an existing match grows."""
@@ -35,6 +36,7 @@ class Assignment:
             return
         if p not in self.by_customer[o]:
             heapq.heappush(self.heap, (-cost, o, p))
+            self.size += 1
         self.costs[o][p] = cost
         self.by_customer[o][p] = self.by_provider[p][o] = self.by_customer[o].get(p, 0) + by
         self.lack[o] -= by
@@ -46,6 +48,7 @@ class Assignment:
             self.by_customer[o][p] = self.by_provider[p][o] = left
         else:
             del self.by_customer[o][p], self.by_provider[p][o]
+            self.size -= 1
         self.lack[o] += by
         self.free[p] += by
 
@@ -133,11 +136,12 @@ class Searcher:
             problem.count("list_calls")
             problem.count("list_rows", len(self.lists[o]))
             return np.array(found, np.int64)
-        row = problem.row(o)
-        k = int(np.searchsorted(problem.cost[row], limit, "left" if strict else "right"))
-        problem.count("range_calls")
-        problem.count("range_rows", k)
-        return problem.provider[row][:k]
+        a, z = self.start[o], self.start[o + 1]
+        k = int(problem.cost[a:z].searchsorted(limit, "left" if strict else "right"))
+        counters = problem.counters
+        counters["range_calls"] = counters.get("range_calls", 0) + 1
+        counters["range_rows"] = counters.get("range_rows", 0) + k
+        return problem.provider[a : a + k]
 
     def chain(self, o: int, limit, strict: bool = True):
         """(pairs, visited customers): pairs (customer, provider) as odd and even alternately, or None."""
@@ -167,10 +171,9 @@ class Searcher:
             seen[near] = True
             for p in near.tolist():
                 came[p] = c
-                for other in a.by_provider[p]:
-                    if other not in via:
-                        via[other] = p
-                        queue.append(other)
+                fresh = [other for other in a.by_provider[p] if other not in via]
+                via.update(dict.fromkeys(fresh, p))
+                queue += fresh
         return None, list(via)
 
 
@@ -290,6 +293,8 @@ def swap(a: Assignment, search: Searcher, o: int, p: int, limit, acyclic: bool =
 def chain_exchange(problem: Problem, init: str = "fair", neighbours: str = "range", acyclic: bool = True, start: Assignment | None = None) -> Assignment:
     """Lower the longest match until its customer can't be served by shorter hops; the result is optimal.
 
+    Cycles of the match graph are cancelled as soon as there are more matches than a graph without cycles can
+    have, and at the end: looking for them after each exchange costs several times the exchange itself.
     problem.witness then holds the customers of a last, failed search: what lies strictly within the optimum of
     them has too little capacity for their demand.
     """
@@ -297,8 +302,12 @@ def chain_exchange(problem: Problem, init: str = "fair", neighbours: str = "rang
     search = Searcher(a, neighbours)
     problem.witness = []
     while (top := a.longest()) is not None:
-        if not swap(a, search, top[1], top[2], top[0], acyclic):
+        if not swap(a, search, top[1], top[2], top[0], acyclic=False):
             break
+        if acyclic and a.size > problem.n + problem.m - 1:
+            problem.count("cycles", cancel_cycles(a))
+    if acyclic:
+        problem.count("cycles", cancel_cycles(a))
     return a
 
 
