@@ -16,6 +16,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from itertools import groupby
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +30,10 @@ SAMPLE_PER_CLASS = 2500
 FOLDS = 2
 FLAG_AT = 0.3
 ORDER = 6
+VOLUME_RATIO = 4
+#: A word's log ratio counts as far as it exceeds this: classes mix languages in different shares, and that small
+#: preference would otherwise be counted once a word.
+SLACK = 1.0
 SHARED = 1.0
 CACHE = 400_000
 EDGE = " "
@@ -53,8 +58,8 @@ class RatioModel:
     """
 
     def __init__(self, toxic: list[str], ordinary: list[str]):
-        # equal volumes: continuation counts saturate, so classes of different sizes would not compare
-        volume = min(sum(len(words(t)) for t in texts) for texts in (toxic, ordinary))
+        # continuation counts saturate, so classes of very different sizes would not compare
+        volume = VOLUME_RATIO * min(sum(len(set(words(t))) for t in texts) for texts in (toxic, ordinary))
         tables = [self._counts(self._cut(texts, volume)) for texts in (toxic, ordinary)]
         shared = Counter()
         for t in tables:
@@ -81,12 +86,12 @@ class RatioModel:
 
     @staticmethod
     def _cut(texts: list[str], volume: int) -> Counter:
-        """Counts of the first volume words; texts are split one by one, never held as words."""
+        """Counts of texts by word, up to volume of them; a text that repeats a word without end counts once."""
         found: Counter = Counter()
         for t in texts:
             if volume <= 0:
                 break
-            some = words(t)[:volume]
+            some = sorted(set(words(t)))[:volume]
             found.update(some)
             volume -= len(some)
         return found
@@ -138,7 +143,8 @@ class RatioModel:
                 if r is None:
                     if len(known) > CACHE:
                         known.clear()
-                    r = known[w] = self.word(w)
+                    r = self.word(w)
+                    r = known[w] = math.copysign(max(abs(r) - SLACK, 0.0), r)
                 total += r
                 n += 1
         return total, n
@@ -244,7 +250,7 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "d
         .select("__id", "__toxic", "__text")
         .collect()
     )
-    rows.sort(key=lambda r: (str(r[0]), r[2]))
+    rows.sort(key=lambda r: (crc32(str(r[0]).encode()), str(r[0]), r[2]))  # the same on every run, in no order that means anything
     return ToxicityModel([r[2] for r in rows if r[1] == 1], [r[2] for r in rows if r[1] == 0])
 
 

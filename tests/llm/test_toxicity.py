@@ -63,7 +63,7 @@ def test_chunks_do_not_matter(monkeypatch):
 
 
 def test_probabilities_sum_to_one():
-    words = ["a b c a b", "abc abd b cab abcabcab " * 3]
+    words = ["a b c a b", "abc abd b cab abcabcab", "abc abd ab"]
     table = tx.RatioModel._counts(tx.RatioModel._cut(words, 99))
     m = tx._Backoff(table)
     letters = set("abcd ")
