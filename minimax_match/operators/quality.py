@@ -103,6 +103,17 @@ def compare(named: dict[str, DataFrame], root: bool = True) -> DataFrame:
     )
 
 
+def weighted_order_stat(rows: DataFrame, value: str, weight: str, limit: float) -> DataFrame:
+    """(grp, stat): the least value at which the running weight of its group exceeds limit of the total.
+
+    Values are combined before they are ordered, so a group orders its distinct values only.
+    """
+    sums = rows.groupBy("grp", value).agg(F.sum(weight).alias("w"))
+    run = W.partitionBy("grp").orderBy(value).rowsBetween(W.unboundedPreceding, W.currentRow)
+    ordered = sums.withColumn("upto", F.sum("w").over(run)).withColumn("all", F.sum("w").over(W.partitionBy("grp")))
+    return ordered.where(F.col("upto") > F.col("all") * F.lit(limit)).groupBy("grp").agg(F.min(value).alias("stat"))
+
+
 def count_full_unit(n: int) -> int:
     """Full assignments of n unit customers to n unit providers."""
     return math.factorial(n)

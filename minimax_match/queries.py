@@ -301,6 +301,17 @@ def one_dimensional(s, d):
     return neighbors.one_dimensional(Instance(inst.customers, p, None, 1)).select("o_id", "p_id", "w", "cost")
 
 
+query("median_nearest", f"""WITH {DEFAULT}, near AS (SELECT n.grp, cost, sum(o.w) AS w FROM ({NEAREST}) n JOIN o ON o.id = n.o_id WHERE rank = 1 GROUP BY ALL),
+run AS (SELECT grp, cost, sum(w) OVER (PARTITION BY grp ORDER BY cost) AS upto, sum(w) OVER (PARTITION BY grp) AS total FROM near)
+SELECT grp, min(cost) AS stat FROM run WHERE upto > total * 0.5 GROUP BY grp""")(lambda s, d: _median_nearest(wl.default(s, d)))
+
+
+def _median_nearest(inst: Instance) -> DataFrame:
+    """The distance within which half of the demand has its nearest provider."""
+    own = inst.customers.select(F.col("o_id").alias("oo"), "w")
+    return quality.weighted_order_stat(neighbors.nearest(inst).join(own, F.col("o_id") == F.col("oo")), "cost", "w", 0.5)
+
+
 query("rollup_demand", f"""WITH o AS ({side('customer', grp='c_nationkey')}) SELECT r_name, n_name, sum(w)::BIGINT AS demand, count(*) AS n
 FROM o JOIN nation ON n_nationkey = grp JOIN region ON r_regionkey = n_regionkey GROUP BY ROLLUP (r_name, n_name)""")(
     lambda s, d: _placed(s, d).rollup("r_name", "n_name").agg(F.sum("w").alias("demand"), F.count(F.lit(1)).alias("n"))

@@ -139,3 +139,23 @@ def test_stream_equals_batch(spark, sf):
     providers = wl.keyed_providers(wl.read(spark, sf, "supplier"), F.col("s_suppkey")).drop("grp")
     want = {r.start: r.mmd for r in solve_windows(days, providers).collect()}
     assert got and all(want[k] == v for k, v in got.items()) and len(got) >= len(want) - 3
+
+
+def test_ledger_keeps_state_between_batches(spark, tmp_path):
+    from minimax_match.streaming.ledger import grant_requests
+
+    schema = "p_id bigint, request bigint, w bigint, room bigint"
+    parts = [[(1, 1, 3, 5), (2, 2, 9, 4)], [(1, 3, 4, 5), (1, 4, 1, 5)]]
+    (tmp_path / "in").mkdir()
+    stream = spark.readStream.schema(schema).parquet(f"{tmp_path}/in")
+    for rows in parts:
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        q_ = grant_requests(stream).writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+        q_.awaitTermination()
+    got = {(r.request, r.given, r.free) for r in spark.read.parquet(f"{tmp_path}/out").collect()}
+    assert got == {(1, 3, 2), (2, 4, 0), (3, 2, 0), (4, 0, 0)}
+
+
+def test_weighted_median(spark, sf):
+    rows = spark.createDataFrame([(0, 5, 1), (0, 1, 1), (0, 9, 3), (1, 2, 4)], "grp bigint, cost bigint, w bigint")
+    assert {r.grp: r.stat for r in quality.weighted_order_stat(rows, "cost", "w", 0.5).collect()} == {0: 9, 1: 2}
