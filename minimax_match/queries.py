@@ -151,7 +151,7 @@ def cosine_profiles(s, d):
     o = v.where("vec_id % 11 <> 0").select(F.col("vec_id").alias("o_id"), F.col("e").alias("a"))
     p = v.where("vec_id % 11 = 0").select(F.col("vec_id").alias("p_id"), F.col("e").alias("b"))
     dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
-    costs = o.crossJoin(F.broadcast(p.limit(neighbors.BROADCAST_ROWS))).select(
+    costs = o.crossJoin(neighbors.sized(p)).select(
         F.lit(0).cast("bigint").alias("grp"), "o_id", "p_id", F.round((1 - dot) * 1_000_000).cast("bigint").alias("cost")
     )
     inst = wl.profiles(s, d)
@@ -325,7 +325,7 @@ FROM o JOIN customer ON c_custkey = id JOIN nation ON n_nationkey = grp JOIN reg
 def _placed(s, d) -> DataFrame:
     """Customers with demand, nation, region and segment."""
     c = wl.read(s, d, "customer").select("c_nationkey", "c_mktsegment", geo.demand(F.col("c_custkey")).alias("w"))
-    n = wl.read(s, d, "nation").join(F.broadcast(wl.read(s, d, "region").limit(1000)), F.col("n_regionkey") == F.col("r_regionkey"))
+    n = wl.read(s, d, "nation").join(wl.read(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
     return c.join(n, F.col("c_nationkey") == F.col("n_nationkey"))
 
 

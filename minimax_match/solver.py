@@ -13,6 +13,7 @@ from minimax_match.plans.tables import materialise
 
 #: Pairs of a group up to which it is solved in one task.
 LOCAL_PAIRS = 50_000_000
+MOST_CANDIDATES = 1000
 
 
 @dataclass(frozen=True)
@@ -114,12 +115,17 @@ def certify(assignment: DataFrame, inst: Instance) -> DataFrame:
 
 
 def best_new_provider(customers: DataFrame, providers: DataFrame, candidates: DataFrame) -> DataFrame:
-    """(p_id, mmd): the optimum with each candidate added alone; all candidates are solved side by side."""
+    """(p_id, mmd): the optimum with each candidate added alone; all candidates are solved side by side.
+
+    The instance is repeated for each candidate, so there may be MOST_CANDIDATES of them at most.
+    """
+    if candidates.limit(MOST_CANDIDATES + 1).count() > MOST_CANDIDATES:
+        raise InvalidInstance(f"more than {MOST_CANDIDATES} candidates")
     inst = validate(customers, providers)
     added = validate(customers, candidates).providers
     ids = added.select(F.col("p_id").alias("c"))
-    o = inst.customers.drop("grp").crossJoin(F.broadcast(ids.limit(1000))).withColumnRenamed("c", "grp")
-    p = inst.providers.drop("grp").crossJoin(F.broadcast(ids.limit(1000))).withColumnRenamed("c", "grp")
+    o = inst.customers.drop("grp").crossJoin(F.broadcast(ids)).withColumnRenamed("c", "grp")
+    p = inst.providers.drop("grp").crossJoin(F.broadcast(ids)).withColumnRenamed("c", "grp")
     p = p.select("p_id", "x", "w", "grp").union(added.select((-1 - F.col("p_id")).alias("p_id"), "x", "w", F.col("p_id").alias("grp")))
     found = local.split(local.solve_groups(replace(inst, customers=o, providers=p), "exchange"))[0]
     return found.groupBy(F.col("grp").alias("p_id")).agg(F.max("cost").alias("mmd"))
