@@ -16,6 +16,7 @@ from __future__ import annotations
 import json
 import zlib
 from collections import defaultdict
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -40,22 +41,39 @@ class TokenBytes:
     """Token ids of texts as little-endian unsigned 32-bit bytes.
 
     The vocabulary file of the byte-level tokenizer is read, and its pieces are handed to an encoder of the
-    same merges as ranks, several times faster; tests hold both encoders' ids against each other. Strings of
-    special tokens are ordinary text.
+    same merges as ranks, several times faster; tests hold both encoders' ids against each other. The tokenizers
+    library itself encodes what the fast one can't: texts on which its backtracking pattern gives up (a million
+    white-space characters in a row) and, unless special_is_text, texts that hold the string of a special token.
     """
 
-    def __init__(self, vocabulary: str):
+    def __init__(self, vocabulary: str, special_is_text: bool = True):
         import tiktoken
 
         with open(vocabulary, encoding="utf-8") as file:
-            vocab = json.load(file)["model"]["vocab"]
+            described = json.load(file)
         plain = byte_letters()
+        vocab = described["model"]["vocab"]
         ranks = {bytes(plain[c] for c in piece): rank for piece, rank in vocab.items() if all(c in plain for c in piece)}
         ranks = {piece: rank for piece, rank in ranks.items() if piece != b"<|endoftext|>"}
         self.encoding = tiktoken.Encoding("byte-level", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.vocabulary, self.special_is_text = vocabulary, special_is_text
+        self.special = [] if special_is_text else [t["content"] for t in described["added_tokens"]]
+
+    @cached_property
+    def library(self):
+        from tokenizers import Tokenizer
+
+        found = Tokenizer.from_file(self.vocabulary)
+        found.encode_special_tokens = self.special_is_text
+        return found
 
     def ids(self, text: str) -> bytes:
-        return self.encoding.encode_to_numpy(text, disallowed_special=()).astype("<u4", copy=False).tobytes()
+        if not any(s in text for s in self.special):
+            try:
+                return self.encoding.encode_to_numpy(text, disallowed_special=()).astype("<u4", copy=False).tobytes()
+            except ValueError:  # the pattern needs more stack than the encoder allows
+                pass
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
 def byte_letters() -> dict[str, int]:
@@ -127,7 +145,7 @@ def pieces(docs: DataFrame, groups: int, text: str, doc_id: str, vocabulary: str
     )
 
     def run(batches):
-        tokens = TokenBytes(vocabulary)
+        tokens = TokenBytes(vocabulary, special_is_text=False)
         end = np.array([end_id], "<u4").tobytes()
         for b in batches:
             row, start, length, crc, total = [], [], [], [], []
