@@ -353,8 +353,8 @@ def _as_of(s, d) -> DataFrame:
 
 @query("quality_ratios")
 def quality_ratios(s, d):
-    """Longest match and total of the optimum, the fair and the sum-optimal assignment, sampled by key."""
-    inst = wl.default(s, d, customers="c_custkey % 10 = 0", suppliers="s_suppkey % 10 = 0")
+    """Longest match and total of the optimum, the fair and the sum-optimal assignment."""
+    inst = wl.default(s, d)
     names = {"minimax": "exchange", "fair": "fair", "sum": "sum", "two_step": "two_step"}
     return quality.compare({n: materialise(solved(inst, m), "quality") for n, m in names.items()})
 
@@ -368,7 +368,7 @@ def regions_quality(s, d):
 @query("scalability")
 def scalability(s, d):
     """The largest demand side: line items against parts, exchange from the fair start."""
-    return mmd_of(wl.line_items(s, d, share=0.2), "exchange")
+    return mmd_of(wl.line_items(s, d), "exchange")
 
 
 @query("run_statistics")

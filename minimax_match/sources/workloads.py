@@ -94,9 +94,8 @@ def regions(spark, sf_dir, *, spread: int = 60_000, unit: bool = False) -> Insta
     )
     part = read(spark, sf_dir, "part")
     key = F.col("p_partkey")
-    limit = customers.agg(F.count(F.lit(1)).alias("n")).first().n // 11
     region = F.pmod(key, F.lit(5))
-    p = part.where(key < limit).select(
+    p = part.select(
         key.alias("p_id"), geo.clustered(geo.provider_point(key), region * 5 + F.floor(key / 5).cast("bigint") % 5, spread).alias("x"),
         (F.lit(20) if unit else F.lit(5500) + geo.mix(key, *geo.CAPACITY_MIX) % 4501).cast("bigint").alias("w"), region.cast("bigint").alias("grp"),
     )
