@@ -38,7 +38,7 @@ def test_held_out_rows_and_other_columns_teach_nothing(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     flipped = [(d, 1 - y if zlib.crc32(str(d).encode()) % 4 == 2 else y) for d, y in labels]
     a, b = (tx.fit(docs, spark.createDataFrame(x, "doc_id long, toxic int")) for x in (labels, flipped))
-    assert a.model.gram == b.model.gram and a.curve == b.curve
+    assert a.model.gram == b.model.gram and a.curve.tolist() == b.curve.tolist()
 
 
 def test_edges(spark):
@@ -56,19 +56,93 @@ def test_edges(spark):
 def test_chunks_do_not_matter(monkeypatch):
     model = tx.RatioModel(["bad worse"] * 5, ["good better"] * 5)
     text = "bad good  better \n worse unseen " * 9
-    whole = model.ratio(text)
+    whole = model.ratios(text)
     monkeypatch.setattr(tx, "CHUNK", 11)
-    cut = model.ratio(text)
-    assert cut[1] == whole[1] and abs(cut[0] - whole[0]) < 1e-9
+    assert np.array_equal(model.ratios(text), whole) and len(whole) == 45
+    assert model.ratios("bad Bad, bad good").tolist() == model.ratios("bad good").tolist()
+
+
+def naive_probability(own, everyone, word, i, order):
+    """The probability of letter i of a marked word, by the definitions and without tables."""
+
+    def grams(texts):
+        out = {}
+        for t in texts:
+            for w in set(tx.words(t)):
+                w = f" {w} "
+                for j in range(1, len(w)):
+                    g = w[max(0, j - order + 1) : j + 1]
+                    out[g] = out.get(g, 0) + 1
+        return out
+
+    levels = {order: {g: n for g, n in grams(everyone).items()}}
+    tables = {order: {g: n for g, n in levels[order].items() if len(g) == order}}
+    for k in range(order - 1, 0, -1):
+        t = {g: n for g, n in levels[order].items() if len(g) == k}
+        for g in tables[k + 1]:
+            t[g[1:]] = t.get(g[1:], 0) + 1
+        tables[k] = t
+
+    def shared(g):
+        if not g:
+            return 1 / (len(tables[1]) + 1)
+        t = tables[len(g)]
+        here = {x: n for x, n in t.items() if x[:-1] == g[:-1]}
+        once, twice = (sum(n == c for n in t.values()) for c in (1, 2))
+        d = once / (once + 2 * twice) if once and twice else 0.5
+        if not here:
+            return shared(g[1:])
+        return (max(here.get(g, 0) - d, 0) + d * len(here) * shared(g[1:])) / sum(here.values())
+
+    g = word[max(0, i - order + 1) : i + 1]
+    t = grams(own)
+    here = {x: n for x, n in t.items() if x[:-1] == g[:-1]}
+    if not here:
+        return shared(g)
+    total = sum(here.values())
+    n = here.get(g, 0)  # counts of up to two are left to the shared model
+    return max(n - 2, 0) / total + sum(min(n, 2) for n in here.values()) / total * shared(g)
+
+
+def test_ratios_equal_the_definitions():
+    rng = np.random.default_rng(3)
+    stems = ["ab", "ba", "cab", "abra", "dab", "cc"]
+    make = lambda n, favour: [" ".join(rng.choice(stems) + rng.choice(["", favour, "d"]) for _ in range(12)) for _ in range(n)]
+    toxic, ordinary = make(7, "rr"), make(19, "d")
+    for order in (3, 5, 8):
+        model = tx.RatioModel(toxic, ordinary, order)
+        for w in ("abra", "cabrr", "abrard", "unseen", "dabd", "a"):
+            marked = f" {w} "
+            p = [[naive_probability(c, toxic + ordinary, marked, i, order) for i in range(1, len(marked))] for c in (toxic, ordinary)]
+            assert abs(model.word(w) - (np.log(p[0]).sum() - np.log(p[1]).sum())) < 1e-9
 
 
 def test_probabilities_sum_to_one():
-    words = ["a b c a b", "abc abd b cab abcabcab", "abc abd ab"]
-    table = tx.RatioModel._counts(tx.RatioModel._cut(words, 99))
-    m = tx._Backoff(table)
-    letters = set("abcd ")
-    share = {x: 1 / len(letters) for x in letters}
-    low = {x: m.lowest(x, share[x]) for x in letters}
-    assert abs(sum(low.values()) - 1) < 1e-9
-    for h in m.total[2]:
-        assert abs(sum(m.interpolated(h + x, low[x]) for x in letters) - 1) < 1e-9
+    grams = tx.gram_counts(["a b c a b", "abc abd b cab abcabcab", "abc abd ab", "abc"], 4)
+    letters = {x for g in grams for x in g}
+    own = tx.ClassCounts(tx.gram_counts(["abc abd", "abc ab", "abc", "abc abd", "ab ba"], 4))
+    for h in tx.contexts(grams)[0]:
+        shared = tx.SharedBackoff(grams, {h + x for x in letters}, 4).of
+        left = 1 - sum(shared[h + x] for x in letters)  # of letters never seen
+        assert -1e-9 < left < 0.2
+        assert abs(sum(own.probability(h + x, shared[h + x]) for x in letters) + left * (own.backoff(h) if h in own.total else 1) - 1) < 1e-9
+
+
+def test_the_order_of_texts_and_a_long_clean_text_do_not_matter():
+    rows, labels = corpus()
+    split = [[t for (_, t), (_, y) in zip(rows, labels) if y == k] for k in (1, 0)]
+    a, b = tx.ToxicityModel(*split), tx.ToxicityModel(*(s[::-1] for s in split))
+    assert a.model.gram == b.model.gram and a.curve.tolist() == b.curve.tolist()
+    clean = " ".join(t for t, (_, y) in zip((t for _, t in rows), labels) if not y)
+    assert a.score(clean[:6000]) < 0.3 < a.score(clean[:3000] + " vilescums dolts " + clean[3000:6000])
+
+
+def test_the_bounds_of_the_sample(spark):
+    rows, labels = corpus()
+    docs = spark.createDataFrame([*rows, (0, "short"), (0, None)], "doc_id long, text string")
+    marks = spark.createDataFrame([*labels, (0, 0)], "doc_id long, toxic int")
+    whole = tx.fit(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int"))
+    assert tx.fit(docs, marks).model.gram == whole.model.gram  # repeated ids add no text
+    few = tx.fit(docs, marks, fit_chars=4000)
+    assert len(few.model.gram) < len(whole.model.gram)
+    assert tx.fit(docs, marks, per_class=0).model.gram == {}
