@@ -73,7 +73,8 @@ def mix_sources(
 
     Returns doc_id, source, size (words), source_size, target, repetitions, taken (= size * repetitions). The
     fractional set is ordered by md5 of seed and doc_id, so reruns and other cluster sizes agree; a document
-    is in it if at least half of its words lie below the remainder. Null texts and texts without words have
+    is in it if at least half of its words lie below the remainder. A capped source has none, so no document, not
+    even one without words, is repeated more than max_epochs times. Null texts and texts without words have
     size 0 and 0 words are taken; another column may be named to be hashed instead; a null source is a source of its own; a null doc_id hashes as an empty one.
     An empty table gives an empty result. Other columns are ignored.
     """
@@ -96,7 +97,8 @@ def mix_sources(
         .join(targets, F.col("s").eqNullSafe(F.col("source")))
         .select(
             "s", F.col("bucket").alias("k"), "start", "source_size", "target", "whole", "remainder",
-            F.when(F.col("start") + F.col("bucket_size") <= F.col("remainder"), 1)
+            F.when(F.col("whole") >= max_epochs, 0)
+            .when(F.col("start") + F.col("bucket_size") <= F.col("remainder"), 1)
             .when(F.col("start") > F.col("remainder"), 0).alias("in_set"),
         )
     )
@@ -116,7 +118,11 @@ def mix_sources(
 
 
 def mixed_documents(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataFrame:
-    """docs with each row repeated as often as the mix takes it, or left out; all columns stay."""
+    """docs with each row repeated as often as the mix takes it, or left out; all columns stay.
+
+    Null texts have no words, a null source is a source of its own, repeated rows are taken one by one, and an
+    empty table stays empty. Rows without words come along as often as their place in the order says.
+    """
     rows, key = unique_rows(docs, doc_id)
     match, times = fresh(rows, "__match"), fresh(rows, "__times")
     taken = mix_sources(rows, doc_id=key, hashed=doc_id, **options).where("repetitions > 0").select(
@@ -127,7 +133,7 @@ def mixed_documents(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataF
 
 def op8_source_mix(spark, sf_dir: str) -> DataFrame:
     mixed = mix_sources(spark.read.parquet(f"{sf_dir}/documents.parquet"))
-    return mixed.select("doc_id", "size", "source_size", "target", "taken")
+    return mixed.select("doc_id", "size", "source_size", "target", "repetitions", "taken")
 
 
 OP8_SQL = r"""
@@ -165,7 +171,6 @@ WITH sized AS (
                                     ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before
   FROM sized s JOIN split t ON s.source IS NOT DISTINCT FROM t.source
 )
-SELECT doc_id, size, source_size, target,
-       (size * (whole + CASE WHEN before + size / 2.0 <= remainder THEN 1 ELSE 0 END))::BIGINT AS taken
-FROM placed
+SELECT doc_id, size, source_size, target, repetitions::INT AS repetitions, (size * repetitions)::BIGINT AS taken
+FROM (SELECT *, whole + CASE WHEN whole < 3 AND before + size / 2.0 <= remainder THEN 1 ELSE 0 END AS repetitions FROM placed)
 """

@@ -93,6 +93,14 @@ def test_mix(spark):
     assert sorted(r.doc_id for r in rows) == sorted(d for d, n in times.items() for _ in range(n))
 
 
+def test_no_document_is_repeated_more_than_the_cap(spark):
+    docs = [(i, "", "small") for i in range(5)] + [(5, "a b", "small"), (6, None, "small")] + [(i, "w " * 50, "large") for i in range(7, 60)] + [(60, "", "empty")]
+    got = {r.doc_id: r for r in sm.mix_sources(table(spark, docs)).collect()}
+    assert got[5].target == 6 and max(r.repetitions for r in got.values()) == 3
+    rows = [r.doc_id for r in sm.mixed_documents(table(spark, docs)).collect()]
+    assert {rows.count(i) for i in range(7)} == {3} and rows.count(60) <= 3
+
+
 def test_urls(spark):
     urls = {
         1: ("http://Blog.Example.COM/en/7?x", "blog.example.com", "/en/7", "example.com/en/7", "allow"),
