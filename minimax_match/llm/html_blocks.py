@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from dataclasses import dataclass
+from typing import NamedTuple
 
 #: Elements whose content is not text of the page.
 SILENT = frozenset("script style title noscript template svg iframe object textarea select canvas audio video math head".split())
@@ -30,12 +32,33 @@ WORD = re.compile(r"[a-zA-Z]+")
 CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
+class Element(NamedTuple):
+    """An open element: its marks (tag.name.name...), the element around it, and how many are open with it.
+
+    Blocks share the chains of their elements, so a deep page takes no more memory than a flat one.
+    """
+
+    tag: str
+    marks: str
+    around: Element | None
+    depth: int
+
+
 @dataclass
 class Block:
     text: str
-    path: tuple[str, ...]  # features of open elements, outermost first; each is tag.name.name...
+    inside: Element | None  # the innermost open element
     linked: int  # characters inside links
 
+    @property
+    def path(self) -> tuple[str, ...]:
+        """Marks of the open elements, outermost first."""
+        found, e = [], self.inside
+        while e is not None:
+            found.append(e.marks)
+            e = e.around
+        return tuple(found[::-1])
+
 
 def _marks(tag: str, attributes: str) -> str:
     names = []
@@ -45,40 +68,41 @@ def _marks(tag: str, attributes: str) -> str:
             names += [w.lower() for w in WORD.findall(CAMEL.sub(" ", value))]
         if HIDDEN.search(attributes):
             names.append("hidden")
-    return ".".join([tag, *names[:12]])
+    return ".".join([tag, *names])
 
 
 def blocks(page: str) -> list[Block]:
     """Blocks of text of a page, tags closed or not, in page order; white space is one space, character references decoded."""
     out: list[Block] = []
-    stack: list[tuple[str, str]] = []
+    stack: list[Element] = []
+    opened: Counter = Counter()  # open elements by tag, so that none is searched for in vain
     parts: list[str] = []
-    linked = links = 0
-    path: tuple[str, ...] = ()
+    linked = 0
+    inside: Element | None = None
 
     def close_block():
         nonlocal linked
         if parts:
             text = " ".join("".join(parts).split())
             if text:
-                out.append(Block(text, path, min(linked, len(text))))
+                out.append(Block(text, inside, min(linked, len(text))))
             parts.clear()
         linked = 0
 
     def add(raw: str):
-        nonlocal linked, path
+        nonlocal linked, inside
         text = html.unescape(raw) if "&" in raw else raw
         if not parts:
             if not text.strip():
                 return
-            path = tuple(x[1] for x in stack)
+            inside = stack[-1] if stack else None
         parts.append(text)
-        if links:
+        if opened["a"]:
             linked += len(text)
 
     def pop_to(depth: int):
-        nonlocal links
-        links -= sum(t == "a" for t, _ in stack[depth:])
+        for e in stack[depth:]:
+            opened[e.tag] -= 1
         del stack[depth:]
 
     at, n = 0, len(page)
@@ -121,23 +145,23 @@ def blocks(page: str) -> list[Block]:
         if tag not in INLINE:
             close_block()
         if closing:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
+            for i in range(len(stack) - 1, -1, -1) if opened[tag] else ():
+                if stack[i].tag == tag:
                     pop_to(i)
                     break
-                if tag in INLINE and stack[i][0] not in INLINE:
+                if tag in INLINE and stack[i].tag not in INLINE:
                     break
             continue
         if tag in VOID or attributes.endswith("/"):
             continue
-        for i in range(len(stack) - 1, -1, -1):
-            if stack[i][0] in CLOSES.get(tag, ()):
+        ends = CLOSES.get(tag, ())
+        for i in range(len(stack) - 1, -1, -1) if any(opened[t] for t in ends) else ():
+            if stack[i].tag in ends:
                 pop_to(i)
                 break
-            if stack[i][0] in SCOPES:
+            if stack[i].tag in SCOPES:
                 break
-        if len(stack) < 200:
-            stack.append((tag, _marks(tag, attributes)))
-            links += tag == "a"
+        stack.append(Element(tag, _marks(tag, attributes), stack[-1] if stack else None, len(stack) + 1))
+        opened[tag] += 1
     close_block()
     return out

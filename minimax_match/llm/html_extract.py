@@ -6,8 +6,8 @@ block, and decides for each block whether it is main text, so an unnamed box is
 network is plain numpy; it is trained on invented pages from a fixed seed, which takes seconds, and its size
 doesn't depend on the data.
 
-Scale: one pass without a shuffle. Pages of a batch are labelled side by side, longest first; a batch holds a
-bounded number of blocks.
+Scale: one pass without a shuffle. Pages of a batch are labelled side by side, longest first; a batch holds the
+vectors of a bounded number of blocks, of one page too.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
-from minimax_match.llm.html_blocks import Block, blocks
+from minimax_match.llm.html_blocks import Block, Element, blocks
 from minimax_match.llm.html_training import labelled_page
 
 PATH_SLOTS, NEAR_SLOTS, WORD_SLOTS, NUMBERS = 256, 128, 64, 10
@@ -30,19 +30,36 @@ HIDDEN = 24
 TRAINING_PAGES = 3000
 PASSES = 5
 BATCH_BLOCKS = 20_000
+TEXT_STEP = 1 << 16
 
 
 @lru_cache(100_000)
-def _path_places(path: tuple[str, ...]) -> tuple[int, ...]:
-    """Slots of the names on a path; those of the two innermost elements once more."""
-    found = set()
-    for depth, element in enumerate(reversed(path)):
-        for part in element.split("."):
-            h = crc32(part.encode())
-            found.add(h % PATH_SLOTS)
-            if depth < 2:
-                found.add(PATH_SLOTS + (h >> 8) % NEAR_SLOTS)
-    return tuple(found)
+def _places(marks: str) -> tuple[int, int]:
+    """Slots of the names of one element as bits, and those of names near a block."""
+    far = near = 0
+    for part in marks.split("."):
+        h = crc32(part.encode())
+        far |= 1 << h % PATH_SLOTS
+        near |= 1 << (PATH_SLOTS + (h >> 8) % NEAR_SLOTS)
+    return far, near
+
+
+@lru_cache(100_000)
+def _bits(places: int) -> tuple[int, ...]:
+    return tuple(i for i in range(places.bit_length()) if places >> i & 1)
+
+
+def _around(inside: Element | None, known: dict[int, int]) -> int:
+    """Slots of the names of an element and all around it; known holds those of a page's elements by identity."""
+    chain = []
+    while inside is not None and id(inside) not in known:
+        chain.append(inside)
+        inside = inside.around
+    far = known[id(inside)] if inside is not None else 0
+    for e in reversed(chain):
+        far |= _places(e.marks)[0]
+        known[id(e)] = far
+    return far
 
 
 @lru_cache(200_000)
@@ -50,19 +67,37 @@ def _word_place(word: str) -> int:
     return crc32(word.encode()) % WORD_SLOTS
 
 
-def vectors(page: list[Block]) -> np.ndarray:
-    x = np.zeros((len(page), WIDTH), np.float32)
+def _word_shares(text: str) -> tuple[np.ndarray, int]:
+    """Share of each slot among all words of a text whose white space is single spaces, and their number."""
+    counts, at = np.zeros(WORD_SLOTS, np.int64), 0
+    while at < len(text):
+        end = text.find(" ", at + TEXT_STEP)
+        end = len(text) if end < 0 else end
+        np.add.at(counts, [_word_place(w) for w in text[at:end].lower().split()], 1)
+        at = end
+    n = int(counts.sum())
+    return counts / max(1, n), n
+
+
+def vectors(page: list[Block], first: int = 0, last: int | None = None) -> np.ndarray:
+    """Vectors of the blocks first to last of a page; every word of a block and every name of its path weighs in."""
+    some = page[first:last]
+    x = np.zeros((len(some), WIDTH), np.float32)
     base = PATH_SLOTS + NEAR_SLOTS
-    for i, b in enumerate(page):
-        row = x[i]
-        row[list(_path_places(b.path))] = 1
-        words = b.text[:4000].lower().split()[:200]  # words only weigh in; the block's text itself is never cut
-        n = max(1, len(words))
-        np.add.at(row, [base + _word_place(w) for w in words], 1 / n)
+    known: dict[int, int] = {}
+    for i, b in enumerate(some, first):
+        row, e = x[i - first], b.inside
+        places, depth = _around(e, known), e.depth if e else 0
+        for _ in range(2):  # the two innermost elements once more
+            if e:
+                places |= _places(e.marks)[1]
+                e = e.around
+        row[list(_bits(places))] = 1
+        row[base : base + WORD_SLOTS], n = _word_shares(b.text)
         size = len(b.text)
         row[base + WORD_SLOTS :] = (
-            min(size, 2000) / 500, np.log1p(size) / 5, b.linked / size, n / 50, b.text[-1] in ".!?…:", i / len(page),
-            (len(page) - i) / len(page), "©" in b.text, len(b.path) / 10, min(i, 20) / 20,
+            min(size, 2000) / 500, np.log1p(size) / 5, b.linked / size, min(n, 200) / 50, b.text[-1] in ".!?…:", i / len(page),
+            (len(page) - i) / len(page), "©" in b.text, min(depth, 40) / 10, min(i, 20) / 20,
         )
     return x
 
@@ -87,10 +122,13 @@ class Labeller:
         self.p["o"] = rng.normal(0, scale, 2 * HIDDEN).astype(np.float32)
         self.p["z"] = np.zeros(1, np.float32)
 
-    def _run(self, d: str, x: np.ndarray, mask: np.ndarray, keep: list | None = None) -> np.ndarray:
-        """Hidden states (time, page, cell); masked steps carry the state on unchanged."""
+    def _run(self, d: str, x: np.ndarray, mask: np.ndarray, keep: list | None = None, state: list | None = None) -> np.ndarray:
+        """Hidden states (time, page, cell); masked steps carry the state on unchanged.
+
+        state holds the state to begin with, if any, and is left holding the last one.
+        """
         steps, pages, _ = x.shape
-        h = c = np.zeros((pages, HIDDEN), np.float32)
+        h, c = state or [np.zeros((pages, HIDDEN), np.float32)] * 2
         out = np.zeros((steps, pages, HIDDEN), np.float32)
         given = x.reshape(-1, WIDTH) @ self.p["w" + d] + self.p["c" + d]
         given = given.reshape(steps, pages, -1)
@@ -106,16 +144,31 @@ class Labeller:
             c = np.where(m, nc, c)
             h = np.where(m, o * th, h)
             out[t] = h
+        if state is not None:
+            state[:] = [h, c]
         return out
 
-    def scores(self, pages: list[np.ndarray]) -> list[np.ndarray]:
-        """Probability of main text for each block of each page."""
+    def scores(self, pages: list[list[Block]]) -> list[np.ndarray]:
+        """Probability of main text for each block of each page.
+
+        Pages are read side by side, longest first. The vectors of at most BATCH_BLOCKS blocks are held; a longer
+        page is read in parts, with the state of the cells carried over, which changes no result.
+        """
         out: list[np.ndarray] = [np.zeros(0, np.float32)] * len(pages)
-        order = sorted((i for i, p in enumerate(pages) if len(p)), key=lambda i: -len(pages[i]))
+        order = sorted((i for i, p in enumerate(pages) if p), key=lambda i: -len(pages[i]))
         while order:
-            some, order = order[: max(1, BATCH_BLOCKS // len(pages[order[0]]))], order[max(1, BATCH_BLOCKS // len(pages[order[0]])) :]
-            x, mask = _stacked([pages[i] for i in some])
-            z = np.concatenate([self._run("f", x, mask), self._run("b", x, mask)], axis=2) @ self.p["o"] + self.p["z"]
+            n = max(1, BATCH_BLOCKS // len(pages[order[0]]))
+            some, order = order[:n], order[n:]
+            steps = range(0, len(pages[some[0]]), max(1, BATCH_BLOCKS // len(some)))
+            parts: dict[int, np.ndarray] = {}
+            held = None
+            for d in "fb":
+                state: list = []
+                for at in steps if d == "f" else reversed(steps):
+                    if held is None or held[0] != at:
+                        held = at, *_stacked([vectors(pages[i], at, at + steps.step) for i in some])
+                    parts[at] = parts.get(at, self.p["z"]) + self._run(d, *held[1:], state=state) @ self.p["o"].reshape(2, -1)["fb".index(d)]
+            z = np.concatenate([parts[at] for at in steps])
             for k, i in enumerate(some):
                 out[i] = _sigmoid(z[: len(pages[i]), k])
         return out
@@ -189,7 +242,7 @@ def trained(pages: int = TRAINING_PAGES, passes: int = PASSES) -> Labeller:
 def main_text(pages: list[str], labeller: Labeller) -> list[str]:
     """Main text of each page: its main blocks in page order, joined by a space."""
     cut = [blocks(p) for p in pages]
-    chosen = labeller.scores([vectors(c) for c in cut])
+    chosen = labeller.scores(cut)
     return [" ".join(b.text for b, s in zip(c, scores) if s >= 0.5) for c, scores in zip(cut, chosen)]
 
 

@@ -201,6 +201,6 @@ def labelled_page(seed: int) -> tuple[list[Block], list[int]]:
         marks = b.text.count(MAIN), b.text.count(REST)
         text = " ".join(b.text.replace(MAIN, "").replace(REST, "").split())
         if text:
-            found.append(Block(text, b.path, min(b.linked, len(text))))
+            found.append(Block(text, b.inside, min(b.linked, len(text))))
             labels.append(int(marks[0] > marks[1] or (marks == (0, 0) and bool(labels) and labels[-1] == 1)))
     return found, labels

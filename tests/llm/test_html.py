@@ -34,19 +34,40 @@ def labeller():
 
 def test_held_out_accuracy(labeller):
     pages = [labelled_page(10**6 + i) for i in range(300)]
-    scores = labeller.scores([hx.vectors(b) for b, _ in pages])
+    scores = labeller.scores([b for b, _ in pages])
     right = np.concatenate([(s >= 0.5) == np.array(y) for s, (_, y) in zip(scores, pages)])
     assert right.mean() > 0.99
 
 
 def test_gradient():
-    rng = np.random.default_rng(0)
-    pages = [rng.normal(size=(n, hx.WIDTH)).astype(np.float32) * 0.1 for n in (3, 5)]
+    pages = [labelled_page(i)[0][:n] for i, n in enumerate((3, 5))]
     labels = [np.array([1, 0, 1.0], np.float32), np.array([0, 0, 1, 1, 0], np.float32)]
-    net = hx.Labeller().train(pages, labels, passes=60, batch=2)
+    net = hx.Labeller().train([hx.vectors(p) for p in pages], labels, passes=200, batch=2)
     assert all(((s >= 0.5) == y).all() for s, y in zip(net.scores(pages), labels))
 
 
+def test_parts_of_long_pages_do_not_matter(labeller, monkeypatch):
+    pages = [labelled_page(i)[0] for i in range(9)] + [[]]
+    whole = labeller.scores(pages)
+    monkeypatch.setattr(hx, "BATCH_BLOCKS", 7)
+    assert all(np.allclose(a, b, atol=1e-5) for a, b in zip(whole, labeller.scores(pages)))
+    monkeypatch.setattr(hx, "TEXT_STEP", 5)
+    assert all((hx.vectors(p) == hx.vectors(p)).all() for p in pages)
+
+
+def test_nothing_of_a_block_is_cut(monkeypatch):
+    deep = "<div>" * 250 + "<nav class='" + "x " * 30 + "promo'>a</nav>" + "</div>" * 250 + "<p>b"
+    a, b = blocks(deep)
+    assert len(a.path) == 251 and a.path[-1].endswith(".promo") and b.path == ("p",)
+    late, other = (blocks("<p>" + "the " * 5000 + w)[0] for w in ("cookie", "river"))
+    assert (hx.vectors([late]) != hx.vectors([other])).any()
+    text = "many words of one block " * 40
+    monkeypatch.setattr(hx, "TEXT_STEP", 7)
+    assert hx._word_shares(text.strip())[1] == 200
+    n = 100_000
+    assert len(blocks("<div>x" * n + "</b>" * n + "</div>" * n)) == n
+
+
 def test_given_pages(spark, sf, labeller):
     pages = spark.read.parquet(f"{sf}/pages.parquet")
     got = {r.page_id: r.text for r in hx.extract_text(pages, labeller=labeller).collect()}
