@@ -88,15 +88,6 @@ def without_copies(texts: list[str], size: int = SKETCH) -> list[str]:
     return kept
 
 
-def contexts(grams: Counter) -> tuple[Counter, Counter]:
-    """Total count and number of followers of each context."""
-    total, followers = Counter(), Counter()
-    for g, n in grams.items():
-        total[g[:-1]] += n
-        followers[g[:-1]] += 1
-    return total, followers
-
-
 class SharedBackoff:
     """Interpolated Kneser-Ney probabilities of the wanted n-grams from the counts of both classes together.
 
@@ -105,42 +96,54 @@ class SharedBackoff:
     a uniform share.
     """
 
-    def __init__(self, grams: Counter, wanted: set[str], order: int = ORDER):
+    def __init__(self, counts: list[Counter], wanted: set[str], order: int = ORDER):
         by_length: list[Counter] = [Counter() for _ in range(order + 1)]
-        for g, n in grams.items():
-            by_length[len(g)][g] += n
+        for grams in counts:
+            for g, n in grams.items():
+                by_length[len(g)][g] += n
         need: list[set[str]] = [set() for _ in range(order + 1)]
         for g in wanted:
             need[len(g)].add(g)
         levels = []
         for k in range(order, 0, -1):  # only one level of all n-grams is held, besides what the wanted ones need
-            table = by_length[k]
+            table, by_length[k] = by_length[k], Counter()
             if k > 1:
+                lower = by_length[k - 1]
                 for g in table:
-                    by_length[k - 1][g[1:]] += 1
+                    lower[g[1:]] += 1
                 need[k - 1].update(g[1:] for g in need[k])
-            total, followers = contexts(table)
-            values = Counter(table.values())
-            discount = values[1] / (values[1] + 2 * values[2]) if values[1] and values[2] else 0.5
-            levels.append({g: (table[g], total[g[:-1]], followers[g[:-1]], discount) for g in need[k]})
-            uniform = 1 / (len(table) + 1)  # of single letters when the loop ends
-            by_length[k] = Counter()
+            total, followers = dict.fromkeys((g[:-1] for g in need[k]), 0), Counter()
+            once = twice = 0
+            for g, n in table.items():
+                once += n == 1
+                twice += n == 2
+                if g[:-1] in total:
+                    total[g[:-1]] += n
+                    followers[g[:-1]] += 1
+            discount = once / (once + 2 * twice) if once and twice else 0.5
+            levels.append({g: (table.get(g, 0), total[g[:-1]], followers[g[:-1]], discount) for g in need[k]})
+            need[k], uniform = set(), 1 / (len(table) + 1)  # of single letters when the loop ends
         self.of: dict[str, float] = {}
-        for level in reversed(levels):
-            for g, (n, total, followers, d) in level.items():
+        while levels:
+            for g, (n, total, followers, d) in levels.pop().items():
                 lower = self.of[g[1:]] if len(g) > 1 else uniform
                 self.of[g] = (max(n - d, 0) + d * followers * lower) / total if total else lower
 
 
 class ClassCounts:
-    """Counts of one class with an absolute discount: what DISCOUNT texts or fewer have said is left to the shared model."""
+    """Counts of one class with an absolute discount: what DISCOUNT texts or fewer have said is left to the shared model.
+
+    Only contexts of told n-grams are held: any other leaves all of its probability to the shared model.
+    """
 
-    def __init__(self, grams: Counter):
-        self.grams = grams
-        self.total, self.freed = Counter(), Counter()
+    def __init__(self, grams: Counter, told: set[str]):
+        self.grams = {g: grams[g] for g in told}
+        self.total = dict.fromkeys((g[:-1] for g in told), 0)
+        self.freed = dict(self.total)
         for g, n in grams.items():
-            self.total[g[:-1]] += n
-            self.freed[g[:-1]] += min(n, DISCOUNT)
+            if g[:-1] in self.total:
+                self.total[g[:-1]] += n
+                self.freed[g[:-1]] += min(n, DISCOUNT)
 
     def backoff(self, h: str) -> float:
         """The share of context h that goes to the shared model."""
@@ -164,15 +167,12 @@ class RatioModel:
     def __init__(self, toxic: list[str], ordinary: list[str], order: int = ORDER):
         self.order = order
         counts = [gram_counts(texts, order) for texts in (toxic, ordinary)]
-        a, b = (ClassCounts(c) for c in counts)
         told = {g for c in counts for g, n in c.items() if n > DISCOUNT}
-        shared = SharedBackoff(counts[0] + counts[1], told, order).of
+        a, b = (ClassCounts(c, told) for c in counts)
+        shared = SharedBackoff(counts, told, order).of
         self.gram = {g: math.log(a.probability(g, shared[g]) / b.probability(g, shared[g])) for g in told}
-        self.context = {}
-        for h in a.total.keys() | b.total.keys():
-            r = math.log(a.backoff(h) / b.backoff(h))
-            if r:
-                self.context[h] = r
+        ratios = {h: math.log(a.backoff(h) / b.backoff(h)) for h in a.total}
+        self.context = {h: r for h, r in ratios.items() if r}
         self.known: dict[str, float] = {}
 
     def word(self, w: str) -> float:
@@ -239,6 +239,7 @@ class ToxicityModel:
                 for label, texts in zip((1, 0), split):
                     x += [measures(part.ratios(t)) for t in texts[f::folds]]
                     y += [label] * len(texts[f::folds])
+                del part  # before the next is made
         self.model = RatioModel(*split)
         self.curve = fit_logistic(np.array(x), np.array(y))
         if odds and all(split):  # the sample has another share of toxic texts than the table

@@ -120,12 +120,13 @@ def test_ratios_equal_the_definitions():
 def test_probabilities_sum_to_one():
     grams = tx.gram_counts(["a b c a b", "abc abd b cab abcabcab", "abc abd ab", "abc"], 4)
     letters = {x for g in grams for x in g}
-    own = tx.ClassCounts(tx.gram_counts(["abc abd", "abc ab", "abc", "abc abd", "ab ba"], 4))
-    for h in tx.contexts(grams)[0]:
-        shared = tx.SharedBackoff(grams, {h + x for x in letters}, 4).of
+    one = tx.gram_counts(["abc abd", "abc ab", "abc", "abc abd", "ab ba"], 4)
+    own = tx.ClassCounts(one, {g for g, n in one.items() if n > 2})
+    for h in {g[:-1] for g in grams}:
+        shared = tx.SharedBackoff([grams], {h + x for x in letters}, 4).of
         left = 1 - sum(shared[h + x] for x in letters)  # of letters never seen
         assert -1e-9 < left < 0.2
-        assert abs(sum(own.probability(h + x, shared[h + x]) for x in letters) + left * (own.backoff(h) if h in own.total else 1) - 1) < 1e-9
+        assert abs(sum(own.probability(h + x, shared[h + x]) for x in letters) + left * own.backoff(h) - 1) < 1e-9
 
 
 def test_the_order_of_texts_and_a_long_clean_text_do_not_matter():
