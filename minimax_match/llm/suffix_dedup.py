@@ -374,14 +374,10 @@ def _resolve(length: int):
         value, size, rows = value[first], size[first], rows[first]
         windows = size - length + 1
         offset = np.cumsum(windows) - windows
-        least = np.repeat(best, windows)
-        # a hash with one text only needs no comparison: all its owners hold the whole of it
-        order = np.argsort(value, kind="stable")
-        heads = np.r_[True, value[order][1:] != value[order][:-1]]
-        group = np.cumsum(heads) - 1
-        several = order[np.bincount(group)[group] > 1]
-        for part in _parts(value[several], size[several]):
-            some = several[part]
+        least = np.empty(int(windows.sum()), np.int64)
+        order = np.argsort(value, kind="stable")  # equal windows have equal hashes, so parts don't cut a hash
+        for part in _parts(value[order], size[order]):
+            some = order[part]
             text = rows[some][np.arange(rows.shape[1]) < size[some][:, None]]
             place = np.repeat(offset[some] - (np.cumsum(windows[some]) - windows[some]), windows[some]) + np.arange(windows[some].sum())
             least[place] = least_owner(text, size[some], best[some], length)
