@@ -75,11 +75,12 @@ def expand_signatures(flow: DataFrame, members: DataFrame) -> DataFrame:
     return pairs.select("grp", "o_id", "p_id", (F.least("hi", "hi2") - F.greatest("lo", "lo2")).alias("w"))
 
 
-def reduce_network(edges: DataFrame, rounds: int = 50) -> tuple[bool, DataFrame, DataFrame]:
-    """(possible, committed matches, remaining edges); possible is False as soon as a customer is left without room."""
+def reduce_network(edges: DataFrame, rounds: int = 50) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(failed (grp), committed matches, remaining edges); a group fails as soon as a customer is left without room."""
     spark = edges.sparkSession
     committed = spark.createDataFrame([], MATCH)
     edges = materialise(edges, "net-edges")
+    failed = edges.select("grp").where("false")
     for _ in range(rounds):
         ample = ample_providers(edges).select(F.col("grp").alias("g"), F.col("p_id").alias("p"))
         served = (
@@ -103,15 +104,14 @@ def reduce_network(edges: DataFrame, rounds: int = 50) -> tuple[bool, DataFrame,
         )
         over = used.join(
             edges.select("grp", "p_id", "p_w").distinct(), (F.col("grp") == F.col("gu")) & (F.col("p_id") == F.col("pu"))
-        ).where("used > p_w")
-        if not over.isEmpty():
-            return False, committed, edges
+        ).where("used > p_w").select("grp")
         left = materialise(after.where("p_w > 0"), "net-edges")
-        lost = after.select("grp", "o_id").distinct().join(left.select("grp", "o_id").distinct(), ["grp", "o_id"], "left_anti")
-        if not lost.isEmpty():
-            return False, committed, left
+        lost = after.select("grp", "o_id").distinct().join(left.select("grp", "o_id").distinct(), ["grp", "o_id"], "left_anti").select("grp")
+        now = materialise(failed.union(over).union(lost).distinct(), "net-failed")
+        if not now.isEmpty():
+            failed, left = now, materialise(left.join(now, "grp", "left_anti").select(*edges.columns), "net-edges")
         edges = left
-    return True, committed, edges
+    return failed, committed.join(failed, "grp", "left_anti").select(*committed.columns), edges
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -130,21 +130,40 @@ def max_flow(edges: DataFrame, algo: str = "incremental_two_tree") -> DataFrame:
     return flows.select(F.split("comp", ":")[0].cast("bigint").alias("grp"), "o_id", "p_id", "w", "cost")
 
 
-def decide(inst: Instance, d2: int, algo: str = "incremental_two_tree", reduce: bool = True) -> tuple[bool, DataFrame | None]:
-    """Can every demand be met over pairs within d2? With the assignment if so; only counts reach the driver."""
-    edges = materialise(range_join(inst, d2), "net-edges")
-    if not isolated_customers(inst, edges).isEmpty():
-        return False, None
-    committed = None
+def collapsed_flow(edges: DataFrame, algo: str = "incremental_two_tree") -> DataFrame:
+    """(grp, o_id, p_id, w, cost): a maximum flow in which customers with the same providers are one node.
+
+    Costs play no part in a flow, so the collapsed edges carry none; pairs get theirs back at the end.
+    """
+    nodes, members = signature_collapse(edges)
+    members = materialise(members, "net-members")
+    ids = materialise(members.groupBy("grp", "sig").agg(F.min("o_id").alias("o_id")), "net-nodes")
+    small = nodes.join(ids, ["grp", "sig"]).select("grp", "o_id", "p_id", F.lit(0).cast("bigint").alias("cost"), "o_w", "p_w")
+    flow = materialise(max_flow(small, algo).join(ids, ["grp", "o_id"]).select("grp", "sig", "p_id", "w"), "net-collapsed")
+    pairs = expand_signatures(flow, members)
+    return pairs.join(edges.select("grp", "o_id", "p_id", "cost"), ["grp", "o_id", "p_id"])
+
+
+def decide(inst: Instance, limits: int | DataFrame, algo: str = "incremental_two_tree", reduce: bool = True, collapse: bool = True) -> tuple[DataFrame, DataFrame]:
+    """(failed (grp), full assignments of all other groups): can every demand be met over pairs within the limit?
+
+    limits is one number or a table (grp, limit); only counts reach the driver.
+    """
+    edges = materialise(range_join(inst, limits), "net-edges")
+    failed = materialise(isolated_customers(inst, edges).select("grp").distinct(), "net-failed")
+    edges = edges.join(failed, "grp", "left_anti").select(*edges.columns)
+    found = None
     if reduce:
-        possible, committed, edges = reduce_network(edges)
-        if not possible:
-            return False, None
-    found = committed
+        short, found, edges = reduce_network(edges)
+        failed = failed.union(short)
     if not edges.isEmpty():
-        flow = materialise(max_flow(edges, algo), "net-flow")
-        found = flow if committed is None else committed.union(flow)
+        flow = materialise((collapsed_flow if collapse else max_flow)(edges, algo).select("grp", "o_id", "p_id", "w", "cost"), "net-flow")
+        found = flow if found is None else found.union(flow)
+    if found is None:
+        found = edges.select("grp", "o_id", "p_id", F.col("o_w").alias("w"), "cost")
     found = found.groupBy("grp", "o_id", "p_id").agg(F.sum("w").alias("w"), F.first("cost").alias("cost"))
-    served = found.agg(F.sum("w").alias("w")).first().w or 0
-    need = inst.customers.agg(F.sum("w").alias("w")).first().w or 0
-    return served == need, found if served == need else None
+    served = found.groupBy(F.col("grp").alias("g")).agg(F.sum("w").alias("served"))
+    need = inst.customers.groupBy("grp").agg(F.sum("w").alias("need"))
+    short = need.join(served, F.col("grp") == F.col("g"), "left").where("coalesce(served, 0) < need").select("grp")
+    failed = materialise(failed.union(short).distinct(), "net-failed")
+    return failed, found.join(failed, "grp", "left_anti")

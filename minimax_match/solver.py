@@ -51,7 +51,9 @@ def solve(
     if method == "auto":
         method = "exchange" if mode == "local" else "bulk_exchange"
     whole = costs is None or costs.schema["cost"].dataType.typeName() in ("byte", "short", "integer", "long")
-    if mode == "local" or secondary or method == "sum":
+    if mode == "distributed" and (secondary or method == "sum"):
+        raise InvalidInstance(f"a second objective and least totals are solved in one task a group, up to {LOCAL_PAIRS} pairs: pass mode='local'")
+    if mode == "local":
         name = "two_step" if secondary else "exchange" if method == "bulk_exchange" else method
         raw = materialise(
             local.solve_groups(inst, name, init=init, flow=flow, variant=variant, neighbours=neighbours, acyclic=acyclic, secondary=secondary or "sum_md"),
@@ -73,28 +75,17 @@ def solve(
 
 
 def threshold_distributed(inst: Instance, flow: str = "incremental_two_tree") -> tuple[DataFrame, dict]:
-    """Bisect whole-number costs of one group between the nearest-provider bound and a greedy assignment.
+    """(optimal assignment, counters): whole-number costs bisected group by group with a flow test on frames.
 
-    Candidates are never listed: after a failure the lower end jumps to the next cost that occurs.
+    Candidates are never listed as a whole. flow names a kernel for the contested components, or frame_pulse.
     """
-    start = materialise(frames.fair_init(inst), "threshold-start")
-    best, high = start, start.agg(F.max("cost").alias("c")).first().c or 0
-    low = (neighbors.nn_lower_bound(inst).agg(F.max("bound").alias("b")).first().b or 0) - 1
-    checks = 0
-    at = low + 1  # slack often makes the bound itself feasible
-    while low < high - 1:
-        checks += 1
-        possible, found = network.decide(inst, at, flow)
-        if possible:
-            best = materialise(found, "threshold-best")
-            high = best.agg(F.max("cost").alias("c")).first().c
-        else:
-            following = neighbors.range_join(inst, high, strict=True).where(F.col("cost") > at).agg(F.min("cost").alias("c")).first().c
-            if following is None:
-                break
-            low = following - 1
-        at = (low + high) // 2 if high - low > 2 else low + 1
-    return best, {"checks": checks}
+
+    def test(part: Instance, limits: DataFrame, current: DataFrame):
+        if flow == "frame_pulse":
+            return frames.frame_pulse(part, neighbors.range_join(part, limits))
+        return network.decide(part, limits, flow)
+
+    return frames.bisect_groups(inst, frames.fair_init(inst), test)
 
 
 def certify(assignment: DataFrame, inst: Instance) -> DataFrame:

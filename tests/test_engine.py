@@ -71,7 +71,8 @@ def test_distributed_tier_equals_local(spark, sf):
     for init, name in ((frames.fair_init, "fair"), (frames.order_init, "order")):
         want = {(r.o_id, r.p_id, r.w) for r in q.solved(inst, name).collect()}
         assert {(r.o_id, r.p_id, r.w) for r in init(inst).collect()} == want
-    assert network.decide(inst, best)[0] and network.decide(inst, best, reduce=False)[0] and not network.decide(inst, best - 1)[0]
+    fails = lambda limit, **options: not network.decide(inst, limit, **options)[0].isEmpty()
+    assert not fails(best) and not fails(best, reduce=False) and not fails(best, collapse=False) and fails(best - 1)
 
 
 def test_signatures_expand(spark, sf):
@@ -159,3 +160,17 @@ def test_ledger_keeps_state_between_batches(spark, tmp_path):
 def test_weighted_median(spark, sf):
     rows = spark.createDataFrame([(0, 5, 1), (0, 1, 1), (0, 9, 3), (1, 2, 4)], "grp bigint, cost bigint, w bigint")
     assert {r.grp: r.stat for r in quality.weighted_order_stat(rows, "cost", "w", 0.5).collect()} == {0: 9, 1: 2}
+
+
+def test_groups_have_ends_of_their_own(spark):
+    o = spark.createDataFrame([(i, [10 * i, 0], 1, 0) for i in range(4)] + [(i, [9000 * i, 7], 2, 1) for i in range(3)], "o_id long, x array<long>, w long, grp long")
+    p = spark.createDataFrame([(0, [3, 0], 2, 0), (1, [28, 0], 2, 0), (0, [9000, 7], 4, 1), (1, [18003, 7], 2, 1)], "p_id long, x array<long>, w long, grp long")
+    inst = validate(o, p)
+    best = {r.grp: r.mmd for r in quality.mmd(local.split(local.solve_groups(inst, "exchange"))[0]).collect()}
+    assert best[0] < 1000 < best[1]
+    runs = [frames.bulk_exchange(inst), frames.bulk_exchange(inst, "order"), solver.threshold_distributed(inst)]
+    for found, _ in runs:
+        assert {r.grp: r.mmd for r in quality.mmd(found).collect()} == best and quality.is_full(found, inst)
+    for wrong in ({"secondary": "sum_md"}, {"method": "sum"}, {"init": "nearest"}):
+        with pytest.raises(InvalidInstance):
+            solver.solve(o, p, partition_by="grp", mode="distributed", **wrong)
