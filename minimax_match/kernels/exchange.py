@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import heapq
+import sys
+import time
 
 import numpy as np
 
+from minimax_match.kernels import points
+from minimax_match.kernels.points import PointProblem
 from minimax_match.kernels.problem import Problem
 
 
@@ -20,7 +24,7 @@ class Infeasible(ValueError):
 class Assignment:
     """Matches of a local problem with what each customer lacks and each provider has left."""
 
-    def __init__(self, problem: Problem):
+    def __init__(self, problem: Problem | PointProblem):
         self.problem = problem
         self.by_customer: list[dict[int, int]] = [{} for _ in range(problem.n)]
         self.by_provider: list[dict[int, int]] = [{} for _ in range(problem.m)]
@@ -61,6 +65,12 @@ class Assignment:
             heapq.heappop(self.heap)
         return None
 
+    @property
+    def nbytes(self) -> int:
+        """Memory of the tables of matches."""
+        tables = (*self.by_customer, *self.by_provider, *self.costs)
+        return sum(map(sys.getsizeof, tables)) + sys.getsizeof(self.lack) + self.free.nbytes + 96 * len(self.heap)
+
     def matches(self) -> list[tuple[int, int, int, object]]:
         return [(o, p, w, self.costs[o][p]) for o in range(self.problem.n) for p, w in sorted(self.by_customer[o].items())]
 
@@ -68,6 +78,10 @@ class Assignment:
 def order_init(problem: Problem, order=None) -> Assignment:
     """Customers in turn, each served by its cheapest providers that have capacity left."""
     a = Assignment(problem)
+    if isinstance(problem, PointProblem):
+        if short := points.order_start(problem, a, order):
+            raise Infeasible(short)
+        return a
     for o in range(problem.n) if order is None else order:
         row = problem.row(o)
         providers, costs = problem.provider[row], problem.cost[row]
@@ -85,6 +99,10 @@ def order_init(problem: Problem, order=None) -> Assignment:
 def fair_init(problem: Problem) -> Assignment:
     """Pairs by increasing cost (ties by customer, then provider), each given as much as both still have."""
     a = Assignment(problem)
+    if isinstance(problem, PointProblem):
+        if short := points.fair_start(problem, a):
+            raise Infeasible(short)
+        return a
     pointer = problem.start[:-1].tolist()
     end = problem.start[1:].tolist()
     heap = [(problem.cost[s].item(), o, s) for o, (s, e) in enumerate(zip(pointer, end)) if s < e and a.lack[o]]
@@ -114,51 +132,70 @@ def fair_init(problem: Problem) -> Assignment:
     return a
 
 
+def start_of(problem, init: str) -> Assignment:
+    """The fair, order or sum (least total of distances) start."""
+    if init == "fair":
+        return fair_init(problem)
+    if init == "order":
+        return order_init(problem)
+    if init != "sum":
+        raise ValueError(f"unknown start {init!r}: fair, order or sum")
+    from minimax_match.kernels import sums
+
+    stored = problem.restricted(None) if isinstance(problem, PointProblem) else problem
+    a = Assignment(problem)
+    for o, p, w, c in sums.shortest_paths(stored, np.rint(np.sqrt(stored.cost.astype(float)) * 1000).astype(np.int64)).matches():
+        a.add(o, p, w, c)
+    return a
+
+
 class Searcher:
     """Breadth-first search for a chain that starts at a customer and ends at a provider with capacity left.
 
-    neighbours='range' looks pairs up by increasing cost (a range query); 'list' walks a stored adjacency list
-    of the whole graph, as for costs without a metric. Both see the same pairs.
+    neighbours='range' asks the problem for the providers in range, a whole level of the search at a time, and
+    never for a provider twice; 'list' walks the stored adjacency list of each customer, as augmenting paths on a
+    graph do. Both see the same pairs.
     """
 
     def __init__(self, a: Assignment, neighbours: str = "range"):
+        if neighbours not in ("range", "list"):
+            raise ValueError(f"unknown neighbours {neighbours!r}: range or list")
         self.a, self.neighbours = a, neighbours
         problem = a.problem
-        self.start = problem.start.tolist()
         if neighbours == "list":
             self.lists = [list(zip(problem.provider[problem.row(o)].tolist(), problem.cost[problem.row(o)].tolist())) for o in range(problem.n)]
 
-    def hops(self, o: int, limit, strict: bool) -> np.ndarray:
-        """Providers of o that cost less than limit (at most limit, unless strict), cheapest first."""
+    def reach(self, customers: np.ndarray, limit, strict: bool, unseen: np.ndarray):
         problem = self.a.problem
-        if self.neighbours == "list":
-            found = [p for p, c in self.lists[o] if (c < limit if strict else c <= limit)]
+        if self.neighbours == "range":
+            found = problem.reach(customers, limit, strict, unseen)
+            problem.count("range_calls", len(customers))
+            problem.count("range_rows", len(found[0]))
+            return found
+        rows = []
+        for i, o in enumerate(customers.tolist()):
+            rows += [(i, p, c) for p, c in self.lists[o] if (c < limit if strict else c <= limit) and unseen[p]]
             problem.count("list_calls")
             problem.count("list_rows", len(self.lists[o]))
-            return np.array(found, np.int64)
-        a, z = self.start[o], self.start[o + 1]
-        k = int(problem.cost[a:z].searchsorted(limit, "left" if strict else "right"))
-        counters = problem.counters
-        counters["range_calls"] = counters.get("range_calls", 0) + 1
-        counters["range_rows"] = counters.get("range_rows", 0) + k
-        return problem.provider[a : a + k]
+        at, p, cost = zip(*rows) if rows else ((), (), ())
+        return np.array(at, np.int64), np.array(p, np.int64), np.array(cost)
 
     def chain(self, o: int, limit, strict: bool = True):
         """(pairs, visited customers): pairs (customer, provider) as odd and even alternately, or None."""
         a = self.a
         came: dict[int, int] = {}  # provider -> customer that reached it
         via: dict[int, int] = {o: -1}  # customer -> provider that it was reached through
-        seen = np.zeros(a.problem.m, bool)
-        queue = [o]
-        for c in queue:
-            near = self.hops(c, limit, strict)
-            near = near[~seen[near]]
+        unseen = np.ones(a.problem.m, bool)
+        level = np.array([o])
+        while len(level):
+            at, near, cost = self.reach(level, limit, strict, unseen)
             if not len(near):
-                continue
-            open_to = near[a.free[near] > 0]
+                break
+            open_to = np.flatnonzero(a.free[near] > 0)
             if len(open_to):
-                p = int(open_to[0])
-                came[p] = c
+                best = open_to[np.lexsort((near[open_to], cost[open_to], at[open_to]))[0]]
+                p = int(near[best])
+                came[p] = int(level[at[best]])
                 pairs = []
                 while True:
                     c = came[p]
@@ -168,15 +205,61 @@ class Searcher:
                         break
                     pairs.append((c, p))
                 return pairs[::-1], list(via)
-            seen[near] = True
-            for p in near.tolist():
+            order = np.lexsort((cost, near, at))
+            found, first = np.unique(near[order], return_index=True)
+            unseen[found] = False
+            following = []
+            for p, c in zip(found.tolist(), level[at[order][first]].tolist()):
                 came[p] = c
-                fresh = [other for other in a.by_provider[p] if other not in via]
-                via.update(dict.fromkeys(fresh, p))
-                queue += fresh
+                for other in a.by_provider[p]:
+                    if other not in via:
+                        via[other] = p
+                        following.append(other)
+            level = np.array(following, np.int64)
         return None, list(via)
 
 
+def available_within(a: Assignment, o: int, limit) -> list[int]:
+    """Providers strictly within limit of customer o that have capacity left."""
+    _, near, _ = a.problem.reach(np.array([o]), limit, True, a.free > 0)
+    return sorted(near.tolist())
+
+
+def occupied_within(a: Assignment, o: int, limit) -> list[int]:
+    """Providers strictly within limit of customer o that are used up."""
+    _, near, _ = a.problem.reach(np.array([o]), limit, True, a.free <= 0)
+    return sorted(near.tolist())
+
+
+def satisfiable(a: Assignment, limit) -> list[bool]:
+    """For each customer: can it get more over hops shorter than limit, matches of others giving way?
+
+    One search backward from the providers with capacity left: whoever is in range of one can, then whoever is
+    in range of a provider that serves someone who can.
+    """
+    at, near, _ = a.problem.reach(np.arange(a.problem.n), limit, True)
+    of_provider: list[list[int]] = [[] for _ in range(a.problem.m)]
+    for o, p in zip(at.tolist(), near.tolist()):
+        of_provider[p].append(o)
+    can, queue, seen = [False] * a.problem.n, np.flatnonzero(a.free > 0).tolist(), (a.free > 0).tolist()
+    for p in queue:
+        for o in of_provider[p]:
+            if not can[o]:
+                can[o] = True
+                for q in a.by_customer[o]:
+                    if not seen[q]:
+                        seen[q] = True
+                        queue.append(q)
+    return can
+
+
+def concatenated(head: list, tail: list) -> list:
+    """The chain that goes on with tail where head ends: tail starts with the customer that head's last match frees."""
+    if head and tail and head[-1][0] != tail[0][0]:
+        raise ValueError("the chains don't meet")
+    return [*head, *tail]
+
+
 def odd_pairs(chain):
     return chain[0::2]
 
@@ -273,11 +356,15 @@ def swap(a: Assignment, search: Searcher, o: int, p: int, limit, acyclic: bool =
     chains = 0
     touched = {o}
     while a.lack[o]:
+        began = time.perf_counter()
         chain, reached = search.chain(o, limit)
+        found = time.perf_counter()
+        problem.count("search_seconds", found - began)
         if chain is None:
             problem.witness = reached
             break
         apply_chain(a, chain, chain_amount(a, chain))
+        problem.count("apply_seconds", time.perf_counter() - found)
         touched.update(c for c, _ in chain)
         chains += 1
     problem.count("chains", chains)
@@ -286,35 +373,57 @@ def swap(a: Assignment, search: Searcher, o: int, p: int, limit, acyclic: bool =
     if left:
         a.add(o, p, left, limit)
     if acyclic:
-        problem.count("cycles", cancel_cycles(a, touched))
+        _cancelled(a, touched)
     return not left
 
 
-def chain_exchange(problem: Problem, init: str = "fair", neighbours: str = "range", acyclic: bool = True, start: Assignment | None = None) -> Assignment:
+def _cancelled(a: Assignment, seeds=None) -> None:
+    began = time.perf_counter()
+    a.problem.count("cycles", cancel_cycles(a, seeds))
+    a.problem.count("cycle_seconds", time.perf_counter() - began)
+
+
+def chain_exchange(problem: Problem | PointProblem, init: str = "fair", neighbours: str = "range", acyclic: bool | str = True, start: Assignment | None = None) -> Assignment:
     """Lower the longest match until its customer can't be served by shorter hops; the result is optimal.
 
     Cycles of the match graph are cancelled as soon as there are more matches than a graph without cycles can
-    have, and at the end: looking for them after each exchange costs several times the exchange itself.
-    problem.witness then holds the customers of a last, failed search: what lies strictly within the optimum of
-    them has too little capacity for their demand.
+    have, and at the end: looking for them after each exchange, as acyclic="each" does, costs several times the
+    exchange itself. problem.witness then holds the customers of a last, failed search: what lies strictly within
+    the optimum of them has too little capacity for their demand.
     """
-    a = start or (fair_init(problem) if init == "fair" else order_init(problem))
+    a = start or start_of(problem, init)
     search = Searcher(a, neighbours)
     problem.witness = []
     while (top := a.longest()) is not None:
-        if not swap(a, search, top[1], top[2], top[0], acyclic=False):
+        if not swap(a, search, top[1], top[2], top[0], acyclic=acyclic == "each"):
             break
         if acyclic and a.size > problem.n + problem.m - 1:
-            problem.count("cycles", cancel_cycles(a))
+            _cancelled(a)
     if acyclic:
-        problem.count("cycles", cancel_cycles(a))
+        _cancelled(a)
     return a
 
 
-def hall_witness(problem: Problem, customers, limit) -> tuple[int, int]:
+def certified(a: Assignment) -> tuple[bool, list[int]]:
+    """(optimal, witness): is the longest match of the full assignment a as short as can be?
+
+    Its customers are re-served by shorter hops until one can't be: what it reached is the witness. If all
+    matches of that length give way, a shorter assignment was found. a is changed.
+    """
+    top = a.longest()
+    if top is None:
+        return True, []
+    search = Searcher(a)
+    while (now := a.longest()) is not None and now[0] == top[0]:
+        if not swap(a, search, now[1], now[2], now[0], acyclic=False):
+            return True, a.problem.witness
+    return False, []
+
+
+def hall_witness(problem: Problem | PointProblem, customers, limit) -> tuple[int, int]:
     """(demand of customers, capacity of all providers strictly within limit of them)."""
-    near = set()
-    for o in customers:
-        row = problem.row(o)
-        near.update(problem.provider[row][: np.searchsorted(problem.cost[row], limit, "left")].tolist())
-    return int(problem.need[list(customers)].sum()), int(problem.room[list(near)].sum()) if near else 0
+    customers = np.array(list(customers), np.int64)
+    if not len(customers):
+        return 0, 0
+    _, near, _ = problem.reach(customers, limit, True)
+    return int(problem.need[customers].sum()), int(problem.room[np.unique(near)].sum())

@@ -47,6 +47,23 @@ class Problem:
         at = np.flatnonzero(self.provider[row] == p)
         return self.cost[row][at[0]] if len(at) else None
 
+    @property
+    def nbytes(self) -> int:
+        return sum(a.nbytes for a in (self.need, self.room, self.start, self.provider, self.cost))
+
+    def reach(self, customers: np.ndarray, limit, strict: bool = False, wanted: np.ndarray | None = None):
+        """(at, provider, cost) of pairs of customers[at] and wanted providers that cost at most limit (less, if strict)."""
+        side = "left" if strict else "right"
+        starts = [int(self.start[o]) for o in customers.tolist()]
+        ends = [a + int(self.cost[a : self.start[o + 1]].searchsorted(limit, side)) for a, o in zip(starts, customers.tolist())]
+        at = np.repeat(np.arange(len(starts)), [z - a for a, z in zip(starts, ends)])
+        p = np.concatenate([self.provider[a:z] for a, z in zip(starts, ends)])
+        cost = np.concatenate([self.cost[a:z] for a, z in zip(starts, ends)])
+        if wanted is None:
+            return at, p, cost
+        keep = wanted[p]
+        return at[keep], p[keep], cost[keep]
+
     def restricted(self, limit) -> Problem:
         keep = self.cost <= limit
         total = np.r_[0, np.cumsum(keep)]

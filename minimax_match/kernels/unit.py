@@ -6,6 +6,7 @@ from itertools import permutations
 
 import numpy as np
 
+from minimax_match.kernels.exchange import Infeasible
 from minimax_match.kernels.problem import Problem
 
 
@@ -47,17 +48,22 @@ def hopcroft_karp(n: int, m: int, near) -> list[int]:
                     path.append(c)
 
 
-def threshold_unit(problem: Problem):
-    """Bottleneck of a unit instance: bisect the costs, test each with a largest matching."""
+def threshold_unit(problem: Problem) -> tuple[object, list[tuple]]:
+    """(bottleneck, matches (customer, provider, 1, cost)) of a unit instance: bisect the costs, test each with a largest matching."""
     values = np.unique(problem.cost)
-    lo, hi = 0, len(values) - 1
-    while lo < hi:
+    lo, hi, best = 0, len(values) - 1, None
+    while lo < hi or best is None:
         mid = (lo + hi) // 2
         count = problem.within(values[mid])
         mates = hopcroft_karp(problem.n, problem.m, lambda o: problem.provider[problem.start[o] : problem.start[o] + count[o]].tolist())
         problem.count("checks")
-        lo, hi = (lo, mid) if min(mates) >= 0 else (mid + 1, hi)
-    return values[lo].item()
+        if min(mates) >= 0:
+            best, hi = mates, mid
+        elif lo == hi:
+            raise Infeasible([o for o, p in enumerate(mates) if p < 0])
+        else:
+            lo = mid + 1
+    return values[hi].item(), [(o, p, 1, problem.cost_of(o, p)) for o, p in enumerate(best)]
 
 
 class Grid:

@@ -6,6 +6,7 @@ The assignment comes back as rows (grp, o_id, p_id, w, cost) and the run's stati
 from __future__ import annotations
 
 import json
+import resource
 import time
 from collections.abc import Callable
 
@@ -15,12 +16,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from minimax_match.kernels import exchange, flows, sums, threshold, unit
+from minimax_match.kernels.points import PointProblem
 from minimax_match.kernels.problem import Problem, completed, from_edges, from_points
-from minimax_match.model import Instance
+from minimax_match.model import Instance, InvalidInstance
 
 SCHEMA = "grp bigint, o_id bigint, p_id bigint, w bigint, cost double, exact bigint, stats string"
 #: Costs that are square roots of squared distances enter sums as whole thousandths.
 FIXED_POINT = 1000
+#: What using a pair costs, where the number of matches counts.
+FIXED_CHARGE = 10**9
+#: Methods that look distances of points up in an index; all others store the pairs.
+INDEXED = ("exchange", "two_step", "fair", "order")
 
 
 def prices(problem: Problem, root: bool) -> np.ndarray:
@@ -28,17 +34,18 @@ def prices(problem: Problem, root: bool) -> np.ndarray:
     return np.rint((np.sqrt(problem.cost.astype(float)) if root else problem.cost.astype(float)) * FIXED_POINT).astype(np.int64)
 
 
-def run_kernel(problem: Problem, method: str, options: dict) -> tuple[list[tuple], dict]:
+def run_kernel(problem: Problem | PointProblem, method: str, options: dict) -> tuple[list[tuple], dict]:
     """(matches, statistics) of a local problem by the named method."""
     began = time.perf_counter()
     root = options.get("root", True)
+    init = options.get("init", "fair")
     phases = {}
     sentinel = None
-    if method in ("exchange", "two_step", "fair", "order") and len(problem.cost) < problem.n * problem.m:
+    stored = isinstance(problem, Problem)
+    if stored and method in ("exchange", "two_step", "fair", "order") and len(problem.cost) < problem.n * problem.m:
         problem, sentinel = completed(problem)
     if method == "exchange":
-        init = exchange.fair_init if options.get("init", "fair") == "fair" else exchange.order_init
-        start = init(problem)
+        start = exchange.start_of(problem, init)
         phases["init_seconds"] = time.perf_counter() - began
         a = exchange.chain_exchange(problem, neighbours=options.get("neighbours", "range"), acyclic=options.get("acyclic", True), start=start)
         matches = a.matches()
@@ -48,38 +55,58 @@ def run_kernel(problem: Problem, method: str, options: dict) -> tuple[list[tuple
         turns = problem.counters.get("r_extreme", 0)
         problem.counters["t_mean"] = problem.counters.get("chains", 0) / max(1, turns)
         problem.counters["c_mean"] = problem.counters.get("cycles", 0) / max(1, turns)
-        problem.counters["bytes"] = 24 * problem.m + 24 * len(matches)
+        problem.counters["bytes"] = problem.nbytes + a.nbytes
     elif method == "threshold":
         _, found = threshold.threshold(problem, options.get("flow", "incremental_two_tree"), options.get("variant", "bisect"))
         matches = [(o, p, w, problem.cost_of(o, p)) for o, p, w in found]
-        problem.counters["bytes"] = 8 * len(problem.cost) + 24 * len(problem.cost)
+        # the stored pairs, the sorted candidates and two arcs of three numbers a pair
+        problem.counters["bytes"] = problem.nbytes + 8 * len(problem.cost) + 48 * len(problem.cost)
     elif method in ("fair", "order"):
-        matches = (exchange.fair_init if method == "fair" else exchange.order_init)(problem).matches()
+        matches = exchange.start_of(problem, method).matches()
     elif method == "sum":
         solver = sums.auction if options.get("algo") == "auction" else sums.shortest_paths
         matches = solver(problem, prices(problem, root)).matches()
     elif method == "two_step":
-        best = exchange.chain_exchange(problem, options.get("init", "fair")).longest()
-        second = problem if best is None else problem.restricted(best[0])
-        matches = sums.shortest_paths(second, secondary_prices(second, options.get("secondary", "sum_md"), root)).matches()
+        first = exchange.chain_exchange(problem, init)
+        phases["first_seconds"] = time.perf_counter() - began
+        kind = options.get("secondary", "sum_md")
+        matches = first.matches()
+        if matches:
+            second = problem.restricted(first.longest()[0])
+            price = secondary_prices(second, kind, root)
+            a = sums.shortest_paths(second, price)
+            if kind == "fewest":
+                least = sum(w * int(price[_edge(second, o, p)]) for o, p, w, _ in a.matches())
+                problem.counters["fewest_bound"] = -(-least // FIXED_CHARGE)
+                exchange.cancel_cycles(a)
+                a = min(first, a, key=lambda x: x.size)
+            matches = a.matches()
     elif method == "threshold_unit":
-        best = unit.threshold_unit(problem)
-        matches = [(0, 0, 1, best)]
+        _, matches = unit.threshold_unit(problem)
     else:
         raise ValueError(f"unknown method {method!r}")
     if sentinel is not None and any(c == sentinel for *_, c in matches):
         if method in ("exchange", "two_step"):
             raise exchange.Infeasible(getattr(problem, "witness", []))
         raise exchange.Infeasible([o for o, _, _, c in matches if c == sentinel])
-    stats = {"seconds": time.perf_counter() - began, "n_matches": len(matches), **phases, **problem.counters}
+    peak = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss * 1024  # of the worker so far
+    stats = {"seconds": time.perf_counter() - began, "n_matches": len(matches), "peak_rss": peak, **phases, **problem.counters}
     return matches, stats
 
 
+def _edge(problem: Problem, o: int, p: int) -> int:
+    row = problem.row(o)
+    return row.start + int(np.flatnonzero(problem.provider[row] == p)[0])
+
+
 def secondary_prices(problem: Problem, kind: str, root: bool) -> np.ndarray:
     if kind == "sum_md":
         return prices(problem, root)
-    if kind == "fewest":  # opening a pair is dear where it can't carry a whole customer
-        return np.ones(len(problem.cost), np.int64)
+    if kind == "fewest":
+        # A pair costs one as soon as it is used. Spread over the most it can carry, that is a linear price whose least
+        # total is a lower bound of the number of matches; the assignment is an approximation within |P| + |O| - 1.
+        owner = np.repeat(np.arange(problem.n), np.diff(problem.start))
+        return FIXED_CHARGE // np.maximum(1, np.minimum(problem.need[owner], problem.room[problem.provider]))
     if kind == "lexi":  # every cost outweighs all units of any smaller one
         values = np.unique(problem.cost)
         units = int(problem.need.sum()) + 1
@@ -125,7 +152,8 @@ def solve_groups(inst: Instance, method: str, **options) -> DataFrame:
                 return pd.DataFrame(columns=["grp", "o_id", "p_id", "w", "cost", "exact", "stats"])
             left, right = left.sort_values("o_id"), right.sort_values("p_id")
             axes = [f"x{i}" for i in range(dim)]
-            make = lambda: from_points(left["w"], right["w"], left[axes].to_numpy(), right[axes].to_numpy())
+            kind = PointProblem if method in INDEXED and options.get("neighbours", "range") == "range" else from_points
+            make = lambda: kind(left["w"], right["w"], left[axes].to_numpy(), right[axes].to_numpy())
             return _solved(int(left["grp"].iloc[0]), left["o_id"].to_numpy(), right["p_id"].to_numpy(), make, method, options)
 
         return o.groupBy("grp").cogroup(p.groupBy("g")).applyInPandas(on_points, SCHEMA)
@@ -149,6 +177,67 @@ def solve_groups(inst: Instance, method: str, **options) -> DataFrame:
     return o.groupBy("grp").cogroup(edges.groupBy("g")).applyInPandas(on_edges, SCHEMA)
 
 
+def _with_assignment(inst: Instance, assignment: DataFrame, run, schema: str) -> DataFrame:
+    """run(customer ids, assignment) for each group of points with its part of an assignment, in a task each."""
+    if inst.costs is not None:
+        raise InvalidInstance("this takes points")
+    axes = [f"x{i}" for i in range(inst.dim)]
+    held = assignment.groupBy(F.col("grp").alias("ga"), F.col("o_id").alias("oa")).agg(F.collect_list("p_id").alias("ps"), F.collect_list("w").alias("ws"))
+    o = inst.customers.join(held, (F.col("grp") == F.col("ga")) & (F.col("o_id") == F.col("oa")), "left")
+    o = o.select("grp", "o_id", "w", "ps", "ws", *[F.col("x")[i].alias(c) for i, c in enumerate(axes)])
+    p = inst.providers.select(F.col("grp").alias("g"), F.col("p_id").alias("p_id"), F.col("w").alias("w"), *[F.col("x")[i].alias(c) for i, c in enumerate(axes)])
+
+    def of_group(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        left, right = left.sort_values("o_id"), right.sort_values("p_id")
+        problem = PointProblem(left["w"], right["w"], left[axes].to_numpy(), right[axes].to_numpy())
+        place = {p: k for k, p in enumerate(right["p_id"].tolist())}
+        a = exchange.Assignment(problem)
+        for k, (ps, ws) in enumerate(zip(left["ps"], left["ws"])):
+            for p, w in zip(ps if ps is not None else (), ws if ws is not None else ()):
+                a.add(k, place[p], int(w), problem.cost_of(k, place[p]))
+        return run(left["grp"].iloc[0] if len(left) else None, left["o_id"].to_numpy(), a)
+
+    return o.groupBy("grp").cogroup(p.groupBy("g")).applyInPandas(of_group, schema)
+
+
+def certify_groups(inst: Instance, assignment: DataFrame) -> DataFrame:
+    """(grp, mmd, demand, capacity, optimal) of a full assignment of points, each group in a task.
+
+    A search for shorter hops starts from the assignment itself. Where it fails, the customers that it reached
+    need more (demand) than all providers strictly within mmd of them have (capacity).
+    """
+
+    def run(grp, ids, a: exchange.Assignment) -> pd.DataFrame:
+        rows = []
+        if len(ids):
+            if any(a.lack) or (a.free < 0).any():
+                raise ValueError("the assignment isn't full")
+            top = a.longest()
+            optimal, witness = exchange.certified(a)
+            rows.append((grp, top[0], *(exchange.hall_witness(a.problem, witness, top[0]) if optimal else (None, None)), optimal))
+        out = pd.DataFrame(rows, columns=["grp", "mmd", "demand", "capacity", "optimal"])
+        return out.astype({"demand": "Int64", "capacity": "Int64"})
+
+    return _with_assignment(inst, assignment, run, "grp bigint, mmd bigint, demand bigint, capacity bigint, optimal boolean")
+
+
+def satisfiable_groups(inst: Instance, assignment: DataFrame, limit: int) -> DataFrame:
+    """(grp, o_id, satisfiable, available, occupied): can a customer get more over hops shorter than limit?
+
+    available and occupied count the providers strictly within limit that have, and don't have, capacity left. The
+    assignment may be partial. Each group is searched in a task, once, backward from the capacity that is left.
+    """
+
+    def run(grp, ids, a: exchange.Assignment) -> pd.DataFrame:
+        can = exchange.satisfiable(a, limit)
+        at, near, _ = a.problem.reach(np.arange(len(ids)), limit, True)
+        free = a.free[near] > 0
+        count = lambda chosen: np.bincount(at[chosen], minlength=len(ids))[: len(ids)]
+        return pd.DataFrame({"grp": grp, "o_id": ids, "satisfiable": can, "available": count(free), "occupied": count(~free)})
+
+    return _with_assignment(inst, assignment, run, "grp bigint, o_id bigint, satisfiable boolean, available bigint, occupied bigint")
+
+
 def split(raw: DataFrame, whole: bool = True) -> tuple[DataFrame, DataFrame]:
     """(assignment, stats) of solve_groups() rows; costs are bigint, or double if whole is false."""
     cost = F.col("exact") if whole else F.col("cost")

@@ -11,12 +11,12 @@ from minimax_match.model import Instance
 
 
 def planar_unit_match(inst: Instance) -> DataFrame:
-    """(grp, mmd) of groups with equally many customers and providers of weight one in the plane."""
+    """(grp, mmd) of groups of customers and at least as many providers of weight one in the plane; none for other groups."""
     o = inst.customers.select("grp", "o_id", *[F.col("x")[i].alias(f"x{i}") for i in (0, 1)])
     p = inst.providers.select("grp", "p_id", *[F.col("x")[i].alias(f"x{i}") for i in (0, 1)])
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        if not len(left) or len(left) != len(right):
+        if not len(left) or len(left) > len(right):
             return pd.DataFrame(columns=["grp", "mmd"])
         axes = ["x0", "x1"]
         return pd.DataFrame([(left["grp"].iloc[0], planar_unit(left[axes].to_numpy(), right[axes].to_numpy()))], columns=["grp", "mmd"])

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from minimax_match.functions.geometry import dist2
 from minimax_match.model import Instance
+from minimax_match.operators.neighbors import range_join
 
 
 def capacity_violations(assignment: DataFrame, providers: DataFrame) -> DataFrame:
@@ -69,23 +69,17 @@ def residuals(assignment: DataFrame, inst: Instance) -> tuple[DataFrame, DataFra
 def blocking_pairs(assignment: DataFrame, inst: Instance) -> DataFrame:
     """Pairs that would both rather serve each other than what they have: none in a fair assignment.
 
-    The customer has a costlier match and the provider has capacity left or serves someone costlier. The join
-    is on the group and prunes by each customer's worst and each provider's worst cost.
+    The customer has a costlier match and the provider has capacity left or serves someone costlier. Only pairs
+    shorter than the longest match of their group are made, by a range join.
     """
-    worst_o = assignment.groupBy(F.col("grp").alias("go"), "o_id").agg(F.max("cost").alias("worst_o"))
-    _, free = residuals(assignment, inst)
+    worst_o = assignment.groupBy(F.col("grp").alias("go"), F.col("o_id").alias("oo")).agg(F.max("cost").alias("worst_o"))
     worst_p = assignment.groupBy(F.col("grp").alias("gp"), F.col("p_id").alias("pp")).agg(F.max("cost").alias("worst_p"))
-    points_o = inst.customers.select("grp", F.col("o_id").alias("oo"), "x")
-    points_p = inst.providers.select(F.col("grp").alias("gg"), "p_id", F.col("x").alias("y"))
-    o = worst_o.join(points_o, (F.col("go") == F.col("grp")) & (F.col("o_id") == F.col("oo"))).select("grp", "o_id", "x", "worst_o")
-    p = (
-        points_p.join(free.select(F.col("grp").alias("gf"), F.col("p_id").alias("pf"), "free"), (F.col("gg") == F.col("gf")) & (F.col("p_id") == F.col("pf")))
-        .join(worst_p, (F.col("gg") == F.col("gp")) & (F.col("p_id") == F.col("pp")), "left")
-        .select("gg", "p_id", "y", "free", "worst_p")
-    )
-    cost = dist2(F.col("x"), F.col("y"), inst.dim)
-    blocked = (cost < F.col("worst_o")) & ((F.col("free") > 0) | (cost < F.col("worst_p")))
-    return o.join(p, (F.col("grp") == F.col("gg")) & blocked).select("grp", "o_id", "p_id", cost.alias("cost"))
+    _, free = residuals(assignment, inst)
+    free = free.select(F.col("grp").alias("gf"), F.col("p_id").alias("pf"), "free")
+    near = range_join(inst, mmd(assignment).withColumnRenamed("mmd", "limit"), strict=True)
+    near = near.join(worst_o, (F.col("grp") == F.col("go")) & (F.col("o_id") == F.col("oo"))).where("cost < worst_o")
+    near = near.join(free, (F.col("grp") == F.col("gf")) & (F.col("p_id") == F.col("pf"))).join(worst_p, (F.col("grp") == F.col("gp")) & (F.col("p_id") == F.col("pp")), "left")
+    return near.where("free > 0 OR cost < worst_p").select("grp", "o_id", "p_id", "cost")
 
 
 def compare(named: dict[str, DataFrame], root: bool = True) -> DataFrame:

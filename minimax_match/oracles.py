@@ -29,6 +29,16 @@ def scaled_sql(o: str, p: str, twice_k: int) -> str:
     JOIN (SELECT grp, sum(w)::BIGINT AS base FROM {p} GROUP BY grp) b USING (grp)"""
 
 
+def sites_sql(o: str, ratio: int) -> str:
+    """Sites of each nation made of all parts, one for ratio of its customers."""
+    axes = ", ".join(f"{mix_sql('id', *m)} AS x{i}" for i, m in enumerate(geo.PROVIDER_MIX[:2]))
+    return f"""SELECT grp, id, {axes}, w FROM (
+      SELECT k.grp, min(k.id)::BIGINT AS id, sum(k.w)::BIGINT AS w
+      FROM ({side_sql('part', 'p_partkey', 'provider', grp='p_partkey % 25')}) k
+      JOIN (SELECT grp, greatest(1, count(*) // {ratio}) AS m FROM ({o}) GROUP BY grp) n USING (grp)
+      GROUP BY k.grp, (k.id // 25) % n.m)"""
+
+
 def d2_sql(dim: int, o: str = "o", p: str = "p") -> str:
     return " + ".join(f"({o}.x{i} - {p}.x{i}) * ({o}.x{i} - {p}.x{i})" for i in range(dim))
 

@@ -32,9 +32,7 @@ def side(kind: str, **options) -> str:
     return sql.side_sql(table, key, kind, **options)
 
 
-SMALL = "s_suppkey < 10"
 CUSTOMERS, SUPPLIERS = side("customer"), side("provider")
-FEW = side("provider", where=SMALL)
 NATION_O, NATION_P = side("customer", grp="c_nationkey"), side("provider", grp="s_nationkey")
 BY_NATION = sql.instance_sql(NATION_O, NATION_P, 2)
 NATION_DUAL = sql.dual_sql(BY_NATION, sql.d2_sql(2))
@@ -59,17 +57,9 @@ for _algo in ALGORITHMS:
     query(f"threshold_{_algo}_by_nation", NATION_DUAL)(lambda s, d, a=_algo: mmd_of(wl.by_nation(s, d), "threshold", flow=a))
 for _variant in ("bracket", "cutjump"):
     query(f"threshold_{_variant}_by_nation", NATION_DUAL)(lambda s, d, v=_variant: mmd_of(wl.by_nation(s, d), "threshold", variant=v))
-query("threshold_scan_by_nation", sql.dual_sql(sql.instance_sql(side("customer", grp="c_nationkey", where="c_custkey < 150"), NATION_P, 2), D2))(
-    lambda s, d: mmd_of(_few_customers(wl, s, d), "threshold", variant="scan")
-)
-
-
-def _few_customers(wl, s: SparkSession, d: str) -> Instance:
-    """The naive scan tests every candidate, so it runs on an instance of its own with few customers."""
-    o = wl.keyed_customers(wl.read(s, d, "customer").where("c_custkey < 150"), F.col("c_custkey"), 2, F.col("c_nationkey"))
-    p = wl.keyed_providers(wl.read(s, d, "supplier"), F.col("s_suppkey"), 2, F.col("s_nationkey"))
-    o, p = wl.with_group_of(o, p), wl.with_group_of(p, o)
-    return Instance(o, wl.scaled(p, o, 2))
+query("threshold_scan_by_nation", NATION_DUAL)(lambda s, d: mmd_of(wl.by_nation(s, d), "threshold", variant="scan"))
+query("exchange_sum_start_by_nation", NATION_DUAL)(lambda s, d: mmd_of(wl.by_nation(s, d), "exchange", init="sum"))
+query("exchange_cycles_each_by_nation", NATION_DUAL)(lambda s, d: mmd_of(wl.by_nation(s, d), "exchange", acyclic="each"))
 
 
 query("secondary_mmd_by_nation", NATION_DUAL)(lambda s, d: mmd_of(wl.by_nation(s, d), "two_step"))
@@ -91,34 +81,58 @@ def toy(s, d):
     return rows
 
 
-# ---- whole instances with few suppliers: exact by the dual ------------------------------------------------------
+@query("second_objectives")
+def second_objectives(s, d):
+    """(name, grp, mmd, sum_md, n_matches, ratios): the plain optimum, the least total, and both second objectives."""
+    inst = wl.by_nation(s, d)
+    runs = {"minimax": ("exchange", {}), "sum": ("sum", {}), "minimax_then_sum": ("two_step", {}), "minimax_then_fewest": ("two_step", {"secondary": "fewest"})}
+    return quality.compare({n: materialise(solved(inst, m, **o), "objectives") for n, (m, o) in runs.items()})
+
+
+# ---- sweeps over whole tables, an instance a nation: exact by the dual -------------------------------------------
 
 for _k in (2, 3, 4, 5, 6):
-    query(f"weight_ratio_{_k}_halves", sql.dual_sql(sql.instance_sql(CUSTOMERS, FEW, _k), D2))(
-        lambda s, d, k=_k: mmd_of(wl.default(s, d, twice_k=k, suppliers=SMALL), "exchange")
+    query(f"weight_ratio_{_k}_halves", sql.dual_sql(sql.instance_sql(NATION_O, NATION_P, _k), D2))(
+        lambda s, d, k=_k: mmd_of(wl.by_nation(s, d, twice_k=k), "exchange")
     )
 for _dim in (2, 3, 4, 5):
-    query(f"dimension_{_dim}", sql.dual_sql(sql.instance_sql(side("customer", dim=_dim), side("provider", dim=_dim, where=SMALL), 4), sql.d2_sql(_dim)))(
-        lambda s, d, k=_dim: mmd_of(wl.default(s, d, dim=k, suppliers=SMALL), "exchange")
+    _o, _p = side("customer", dim=_dim, grp="c_nationkey"), side("provider", dim=_dim, grp="s_nationkey")
+    query(f"dimension_{_dim}", sql.dual_sql(sql.instance_sql(_o, _p, 4), sql.d2_sql(_dim)))(
+        lambda s, d, k=_dim: mmd_of(wl.by_nation(s, d, dim=k, twice_k=4), "exchange")
     )
 for _r in (5, 10, 15, 20, 25):
-    _p = sql.side_sql("part", "p_partkey", "provider", where=f"p_partkey < {100 // _r if _r >= 10 else 10}")
-    _n = 100 if _r >= 10 else 50
-    query(f"size_ratio_{_r}", sql.dual_sql(sql.instance_sql(side("customer", where=f"c_custkey < {_n}"), _p, 4), D2))(
-        lambda s, d, r=_r, n=_n: mmd_of(wl.parts(s, d, n=n, ratio=r), "exchange")
+    # the dual enumerates subsets of sites: for small ratios there are too many
+    _sites = sql.sites_sql(NATION_O, _r)
+    query(f"size_ratio_{_r}", sql.dual_sql(sql.instance_sql(NATION_O, _sites, 4), D2) if _r >= 10 else None)(
+        lambda s, d, r=_r: mmd_of(wl.sites(s, d, ratio=r), "exchange")
     )
-query("threshold_small", sql.dual_sql(sql.instance_sql(CUSTOMERS, FEW, 2), D2))(
-    lambda s, d: mmd_of(wl.default(s, d, twice_k=2, suppliers=SMALL), "threshold")
-)
+
+
+@query("certificates")
+def certificates(s, d):
+    """(workload, grp, mmd, demand, capacity, optimal): a proof of each optimum over whole tables.
+
+    demand exceeds capacity: the customers that a last search reached need more than all providers within mmd have.
+    """
+    named = {f"weight_ratio_{k}_halves": wl.default(s, d, twice_k=k) for k in (2, 3, 4, 5, 6)}
+    named |= {f"dimension_{k}": wl.default(s, d, dim=k) for k in (3, 4, 5)}
+    named |= {"natural_weights": wl.natural(s, d), "regions": wl.regions(s, d), "unit": wl.unit(s, d), "size_ratio_5": wl.sites(s, d, ratio=5)}
+    rows = None
+    for name, inst in named.items():
+        best = materialise(solved(inst, "exchange"), "certified")
+        part = local.certify_groups(inst, best).select(F.lit(name).alias("workload"), "grp", "mmd", "demand", "capacity", "optimal")
+        rows = part if rows is None else rows.union(part)
+    return rows
+
+
+for _table in ("customer", "orders"):
+    for _init in ("fair", "order"):
+        query(f"cardinality_{_table}_{_init}")(lambda s, d, t=_table, i=_init: mmd_of(wl.against_parts(s, d, t), "exchange", init=i))
 
 LEAD = """SELECT o_custkey AS o_id, l_suppkey AS p_id, min(abs(date_diff('day', o_orderdate::DATE, l_shipdate::DATE)))::BIGINT AS cost
   FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL"""
 query("lead_time_cost", LEAD)(lambda s, d: wl.lead_times(s, d).select("o_id", "p_id", "cost"))
-_lead_o = side("customer", where="c_custkey IN (SELECT o_id FROM lead WHERE p_id < 10)")
-query(
-    "noneuclid_lead_time",
-    sql.dual_sql(f"lead AS ({LEAD}), " + sql.instance_sql(_lead_o, FEW, 2), "coalesce(l.cost, 1000000)", extra_join="LEFT JOIN lead l ON l.o_id = o.id AND l.p_id = p.id"),
-)(lambda s, d: mmd_of(wl.lead_time(s, d, twice_k=2), "exchange"))
+query("noneuclid_lead_time")(lambda s, d: mmd_of(wl.lead_time(s, d, twice_k=4), "exchange"))
 
 
 def _with_costs(inst: Instance, cost) -> Instance:
@@ -167,43 +181,54 @@ DOC_O = """SELECT 0::BIGINT AS grp, doc_id AS id, floor(log2(coalesce(n_chars, 0
 DOC_P = """SELECT 0::BIGINT AS grp, i::BIGINT AS id, (i * 1500)::BIGINT AS x0, (i * 37 % 200 + 950)::BIGINT AS x1, (100 + i)::BIGINT AS w FROM range(10) t(i)"""
 query("document_placement", sql.dual_sql(sql.instance_sql(DOC_O, DOC_P, 3), D2))(lambda s, d: mmd_of(wl.document_placement(s, d), "exchange"))
 
-UNIT_O = side("customer", where="c_custkey < 9", w="1")
-UNIT_P = sql.side_sql("part", "p_partkey", "provider", where="p_partkey < 9", w="1")
 for _m, _method in (("exchange", "exchange"), ("classical", "threshold_unit")):
-    query(f"unit_{_m}", sql.dual_sql(sql.instance_sql(UNIT_O, UNIT_P, None), D2))(lambda s, d, m=_method: mmd_of(wl.unit(s, d, n=9), m))
+    query(f"unit_{_m}")(lambda s, d, m=_method: mmd_of(wl.unit(s, d), m))
 
 
-@query("unit_planar", sql.dual_sql(sql.instance_sql(UNIT_O, UNIT_P, None), D2))
+@query("unit_planar")
 def unit_planar(s, d):
     from minimax_match.operators.planar import planar_unit_match
 
-    return planar_unit_match(wl.unit(s, d, n=9))
+    return planar_unit_match(wl.unit(s, d))
 
 
 # ---- distributed tier ----------------------------------------------------------------------------------------
 
-_tiny = sql.instance_sql(side("customer", where="c_custkey < 60"), side("provider", where="s_suppkey < 6"), 4)
+BY_NATION_TWICE = sql.instance_sql(NATION_O, NATION_P, 4)
 
 
-def _tiny_inst(s, d) -> Instance:
-    return wl.default(s, d, twice_k=4, customers="c_custkey < 60", suppliers="s_suppkey < 6")
-
-
-@query("bulk_exchange_small", sql.dual_sql(_tiny, D2))
+@query("bulk_exchange_by_nation", sql.dual_sql(BY_NATION_TWICE, D2))
 def bulk(s, d):
-    return quality.mmd(frames.bulk_exchange(_tiny_inst(s, d))[0])
+    return quality.mmd(frames.bulk_exchange(wl.by_nation(s, d, twice_k=4))[0])
 
 
-@query("threshold_distributed_small", sql.dual_sql(_tiny, D2))
+@query("threshold_distributed_by_nation", sql.dual_sql(BY_NATION_TWICE, D2))
 def threshold_distributed(s, d):
     from minimax_match.solver import threshold_distributed as run
 
-    return quality.mmd(run(_tiny_inst(s, d))[0])
+    return quality.mmd(run(wl.by_nation(s, d, twice_k=4))[0])
+
+
+@query("threshold_frame_pulse_by_nation", sql.dual_sql(BY_NATION_TWICE, D2))
+def threshold_frame_pulse(s, d):
+    from minimax_match.solver import threshold_distributed as run
+
+    return quality.mmd(run(wl.by_nation(s, d, twice_k=4), "frame_pulse")[0])
 
 
-@query("deferred_acceptance_small", sql.greedy_sql(_tiny, 2, True))
+@query("deferred_acceptance_by_nation", sql.greedy_sql(BY_NATION_TWICE, 2, True))
 def acceptance(s, d):
-    return frames.fair_init(_tiny_inst(s, d)).groupBy("grp").agg(F.count(F.lit(1)).alias("n_matches"), F.max("cost").alias("mmd"), F.sum("w").alias("total"))
+    found = frames.fair_init(wl.by_nation(s, d, twice_k=4))
+    return found.groupBy("grp").agg(F.count(F.lit(1)).alias("n_matches"), F.max("cost").alias("mmd"), F.sum("w").alias("total"))
+
+
+@query("satisfiable_customers")
+def satisfiable_customers(s, d):
+    """Customers of the nearest-first assignment that hops shorter than its longest match could serve further."""
+    inst = wl.by_nation(s, d, twice_k=4)
+    fair = materialise(solved(inst, "fair"), "satisfiable")
+    longest = fair.agg(F.max("cost").alias("c")).first().c or 0
+    return local.satisfiable_groups(inst, fair, longest)
 
 
 # ---- neighbours, networks, checks ------------------------------------------------------------------------------
@@ -220,7 +245,26 @@ query(
     f"""WITH {DEFAULT} SELECT p.grp, p.id AS p_id, count(o_id) AS n_customers, coalesce(sum(ow), 0)::BIGINT AS demand
     FROM p LEFT JOIN (SELECT o_id, p_id, o.w AS ow FROM ({NEAREST}) n JOIN o ON o.id = n.o_id WHERE rank = 1) x ON x.p_id = p.id GROUP BY p.grp, p.id""",
 )(lambda s, d: neighbors.reverse_nn(wl.default(s, d)))
+query("extreme_nearest", f"WITH {BY_NATION}, n AS ({NEAREST}) SELECT grp, o_id, p_id, cost FROM n x WHERE rank = 1 AND cost = (SELECT max(cost) FROM n y WHERE y.rank = 1 AND y.grp = x.grp)")(
+    lambda s, d: quality.extreme_matches(neighbors.nearest(wl.by_nation(s, d)))
+)
 RADIUS = 120_000**2
+query(
+    "second_choices",
+    f"""WITH {DEFAULT}, n AS ({NEAREST}) (SELECT o_id, p_id FROM n WHERE rank <= 3 EXCEPT SELECT o_id, p_id FROM n WHERE rank = 1)
+    INTERSECT SELECT o_id, p_id FROM n WHERE cost <= {RADIUS}""",
+)(
+    lambda s, d: _second_choices(wl.default(s, d))
+)
+
+
+def _second_choices(inst: Instance) -> DataFrame:
+    """Second and third nearest providers within reach: set operations on pairs."""
+    three = neighbors.knn_join(inst, 3)
+    pairs, first = three.select("o_id", "p_id"), three.where("rank = 1").select("o_id", "p_id")
+    return pairs.subtract(first).intersect(neighbors.range_join(inst, RADIUS).select("o_id", "p_id"))
+
+
 NET = f"SELECT o.grp, o.id AS o_id, p.id AS p_id, {D2} AS cost, o.w AS o_w, p.w AS p_w FROM o JOIN p ON o.grp = p.grp AND {D2} <= {RADIUS}"
 query("range_join_pairs", f"WITH {DEFAULT} {NET}")(lambda s, d: neighbors.range_join(wl.default(s, d), RADIUS))
 query("network_edges", f"WITH {DEFAULT} SELECT grp, p_id, o_id, least(o_w, p_w) AS cap, cost FROM ({NET})")(
@@ -322,6 +366,28 @@ FROM o JOIN customer ON c_custkey = id JOIN nation ON n_nationkey = grp JOIN reg
 )
 
 
+query("grouping_sets_demand", f"""WITH o AS ({side('customer', grp='c_nationkey')}) SELECT r_name, c_mktsegment, sum(w)::BIGINT AS demand, count(DISTINCT n_name) AS nations, median(w) AS middle
+FROM o JOIN customer ON c_custkey = id JOIN nation ON n_nationkey = grp JOIN region ON r_regionkey = n_regionkey GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())""")(
+    lambda s, d: _placed(s, d).groupingSets([[F.col("r_name")], [F.col("c_mktsegment")], []], "r_name", "c_mktsegment")
+    .agg(F.sum("w").alias("demand"), F.countDistinct("n_name").alias("nations"), F.median("w").alias("middle"))
+)
+query("nation_ranking", f"""WITH o AS ({side('customer', grp='c_nationkey')}), t AS (SELECT n_name, n_regionkey AS r, sum(w)::BIGINT AS demand FROM o JOIN nation ON n_nationkey = grp GROUP BY ALL)
+SELECT n_name, demand, rank() OVER w AS place, dense_rank() OVER w AS step, ntile(2) OVER w AS half, demand - lag(demand) OVER w AS after, lead(demand) OVER w AS next FROM t
+WINDOW w AS (PARTITION BY r ORDER BY demand DESC, n_name)""")(lambda s, d: _ranked_nations(s, d))
+
+
+def _ranked_nations(s, d) -> DataFrame:
+    """Nations of a region by demand."""
+    from pyspark.sql import Window as W
+
+    t = _placed(s, d).groupBy("n_name", "n_regionkey").agg(F.sum("w").alias("demand"))
+    w = W.partitionBy("n_regionkey").orderBy(F.desc("demand"), "n_name")
+    return t.select(
+        "n_name", "demand", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("step"), F.ntile(2).over(w).alias("half"),
+        (F.col("demand") - F.lag("demand").over(w)).alias("after"), F.lead("demand").over(w).alias("next"),
+    )
+
+
 def _placed(s, d) -> DataFrame:
     """Customers with demand, nation, region and segment."""
     c = wl.read(s, d, "customer").select("c_nationkey", "c_mktsegment", geo.demand(F.col("c_custkey")).alias("w"))

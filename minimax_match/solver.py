@@ -11,8 +11,10 @@ from minimax_match.model import Instance, InvalidInstance, orient, swap_back, va
 from minimax_match.operators import frames, local, neighbors, network
 from minimax_match.plans.tables import materialise
 
-#: Pairs of a group up to which it is solved in one task.
+#: Pairs of a group up to which it is solved in one task by methods that store them.
 LOCAL_PAIRS = 50_000_000
+#: Customers and providers of a group up to which the exchange, which looks distances up, solves it in one task.
+LOCAL_POINTS = 250_000
 MOST_CANDIDATES = 1000
 
 
@@ -30,6 +32,13 @@ def largest_group(inst: Instance) -> int:
     return o.join(p, "grp").agg(F.max(F.col("n") * F.col("m")).alias("k")).first().k or 0
 
 
+def fits_a_task(inst: Instance, method: str, neighbours: str = "range", secondary: str | None = None) -> bool:
+    if inst.costs is None and method in ("auto", *local.INDEXED) and neighbours == "range" and not secondary:
+        sides = inst.customers.select("grp").unionByName(inst.providers.select("grp"))
+        return (sides.groupBy("grp").count().agg(F.max("count").alias("k")).first().k or 0) <= LOCAL_POINTS
+    return largest_group(inst) <= LOCAL_PAIRS
+
+
 def solve(
     customers: DataFrame, providers: DataFrame, *, method: str = "auto", init: str = "fair", flow: str = "incremental_two_tree",
     variant: str = "bisect", distance: str | DataFrame = "euclidean", secondary: str | None = None, partition_by: str | None = None,
@@ -47,7 +56,7 @@ def solve(
     costs = None if isinstance(distance, str) else distance
     inst = orient(validate(customers, providers, costs, dim))
     if mode == "auto":
-        mode = "local" if largest_group(inst) <= LOCAL_PAIRS else "distributed"
+        mode = "local" if fits_a_task(inst, method, neighbours, secondary) else "distributed"
     if method == "auto":
         method = "exchange" if mode == "local" else "bulk_exchange"
     whole = costs is None or costs.schema["cost"].dataType.typeName() in ("byte", "short", "integer", "long")
@@ -89,20 +98,11 @@ def threshold_distributed(inst: Instance, flow: str = "incremental_two_tree") ->
 
 
 def certify(assignment: DataFrame, inst: Instance) -> DataFrame:
-    """(grp, mmd, demand, capacity, optimal): a failed search for shorter hops and the customers it reached.
+    """(grp, mmd, demand, capacity, optimal): is the longest match of each group of a full assignment as short as can be?
 
-    Each group's optimum is solved again in a task; the witness proves it: its customers need more than all
-    providers strictly within the optimum of them have.
+    Nothing is solved anew: see certify_groups(). A witness (demand above capacity) proves each optimal group.
     """
-    from minimax_match.operators.quality import mmd
-
-    _, stats = local.split(local.solve_groups(inst, "exchange"))
-    fields = [F.get_json_object("stats", f"$.witness_{k}").cast("bigint").alias(k) for k in ("demand", "capacity")]
-    best = local.split(local.solve_groups(inst, "exchange"))[0].groupBy(F.col("grp").alias("g")).agg(F.max("cost").alias("best"))
-    own = mmd(assignment).join(best, F.col("grp") == F.col("g")).drop("g")
-    return own.join(stats.select(F.col("grp").alias("gs"), *fields), F.col("grp") == F.col("gs")).select(
-        "grp", "mmd", "demand", "capacity", (F.col("mmd") == F.col("best")).alias("optimal")
-    )
+    return local.certify_groups(inst, assignment)
 
 
 def best_new_provider(customers: DataFrame, providers: DataFrame, candidates: DataFrame) -> DataFrame:

@@ -73,6 +73,29 @@ def parts(spark, sf_dir, *, n: int, ratio: int = 10, twice_k: int = 4, dim: int
     return Instance(o, scaled(p, o, twice_k), None, dim)
 
 
+def against_parts(spark, sf_dir, table: str, *, twice_k: int = 4) -> Instance:
+    """All customers, or all orders, against all parts: two cardinalities."""
+    key = {"customer": "c_custkey", "orders": "o_orderkey"}[table]
+    o = keyed_customers(read(spark, sf_dir, table), F.col(key))
+    return Instance(o, scaled(keyed_providers(read(spark, sf_dir, "part"), F.col("p_partkey")), o, twice_k))
+
+
+def sites(spark, sf_dir, *, ratio: int, twice_k: int = 4) -> Instance:
+    """Customers of each nation and one site for ratio of them, made of all parts: the sweep of the size ratio.
+
+    A site is the parts of a nation that share a number; the least key places it, their capacities add up.
+    """
+    o = keyed_customers(read(spark, sf_dir, "customer"), F.col("c_custkey"), 2, F.col("c_nationkey"))
+    wanted = o.groupBy(F.col("grp").alias("g")).agg(F.greatest(F.lit(1), F.expr(f"count(1) div {int(ratio)}")).alias("m"))
+    key = F.col("p_partkey")
+    dealt = read(spark, sf_dir, "part").select(F.pmod(key, F.lit(25)).cast("bigint").alias("grp"), key.cast("bigint").alias("key"), geo.base_capacity(key).alias("w"))
+    dealt = dealt.join(wanted, F.col("grp") == F.col("g")).groupBy("grp", F.expr("(key div 25) % m").alias("site"))
+    p = dealt.agg(F.min("key").alias("p_id"), F.sum("w").alias("w"))
+    p = p.select("p_id", geo.provider_point(F.col("p_id"), 2).alias("x"), "w", "grp")
+    o = with_group_of(o, p)
+    return Instance(o, scaled(p, o, twice_k))
+
+
 def line_items(spark, sf_dir, *, share: float = 1.0, providers: int | None = None, twice_k: int = 4) -> Instance:
     """The largest demand side: line items against parts."""
     key = F.col("l_orderkey") * 7 + F.col("l_linenumber")
@@ -102,10 +125,13 @@ def regions(spark, sf_dir, *, spread: int = 60_000, unit: bool = False) -> Insta
     return Instance(o, p)
 
 
-def unit(spark, sf_dir, *, n: int) -> Instance:
-    """Equally many customers and parts of weight one."""
-    o = keyed_customers(read(spark, sf_dir, "customer").where(F.col("c_custkey") < n), F.col("c_custkey")).withColumn("w", F.lit(1).cast("bigint"))
-    p = keyed_providers(read(spark, sf_dir, "part").where(F.col("p_partkey") < n), F.col("p_partkey")).withColumn("w", F.lit(1).cast("bigint"))
+def unit(spark, sf_dir, *, n: int | None = None) -> Instance:
+    """Customers and parts of weight one: all, or equally many of both with keys below n."""
+    customer, part = read(spark, sf_dir, "customer"), read(spark, sf_dir, "part")
+    if n is not None:
+        customer, part = customer.where(F.col("c_custkey") < n), part.where(F.col("p_partkey") < n)
+    o = keyed_customers(customer, F.col("c_custkey")).withColumn("w", F.lit(1).cast("bigint"))
+    p = keyed_providers(part, F.col("p_partkey")).withColumn("w", F.lit(1).cast("bigint"))
     return Instance(o, p)
 
 
@@ -139,11 +165,14 @@ def lead_times(spark, sf_dir) -> DataFrame:
     )
 
 
-def lead_time(spark, sf_dir, *, suppliers: int = 10, twice_k: int = 4) -> Instance:
-    costs = lead_times(spark, sf_dir).where(F.col("p_id") < suppliers)
+def lead_time(spark, sf_dir, *, suppliers: int | None = None, twice_k: int = 4) -> Instance:
+    """Customers with orders and all suppliers (or those with keys below suppliers), by lead time."""
+    costs = lead_times(spark, sf_dir)
+    costs = costs if suppliers is None else costs.where(F.col("p_id") < suppliers)
     o = keyed_customers(read(spark, sf_dir, "customer"), F.col("c_custkey"))
     o = o.join(costs.select("o_id").distinct(), "o_id", "left_semi").select(*o.columns)
-    p = keyed_providers(read(spark, sf_dir, "supplier").where(F.col("s_suppkey") < suppliers), F.col("s_suppkey"))
+    supplier = read(spark, sf_dir, "supplier")
+    p = keyed_providers(supplier if suppliers is None else supplier.where(F.col("s_suppkey") < suppliers), F.col("s_suppkey"))
     return Instance(o, scaled(p, o, twice_k), costs)
 
 

@@ -6,13 +6,14 @@ from minimax_match import queries as q
 from minimax_match import solver, sqlapi
 from minimax_match.model import Instance, InvalidInstance, validate
 from minimax_match.operators import frames, local, neighbors, network, quality
+from minimax_match.operators.planar import planar_unit_match
 from minimax_match.plans.tables import materialise
 from minimax_match.sources import io as sio
 from minimax_match.sources import workloads as wl
 
 CHEAP = [
-    "exchange_fair_by_nation", "threshold_incremental_two_tree_by_nation", "fair_by_nation", "order_by_nation", "toy_three_ways", "noneuclid_lead_time",
-    "document_placement", "unit_planar", "knn_join", "reverse_nn_counts", "network_edges", "signature_collapse", "orient_roles", "one_dimensional",
+    "exchange_fair_by_nation", "weight_ratio_3_halves", "dimension_4", "size_ratio_25", "extreme_nearest", "second_choices", "grouping_sets_demand", "nation_ranking", "threshold_incremental_two_tree_by_nation", "fair_by_nation", "order_by_nation", "toy_three_ways", 
+    "document_placement", "knn_join", "reverse_nn_counts", "network_edges", "signature_collapse", "orient_roles", "one_dimensional",
     "session_demand", "as_of_capacity", "invariants_by_nation", "secondary_lexi_by_nation",
 ]
 
@@ -92,7 +93,7 @@ def test_certificate(spark, sf):
     inst = wl.default(spark, sf, twice_k=2)
     for method, optimal in (("fair", False), ("exchange", True)):
         (row,) = solver.certify(q.solved(inst, method), inst).collect()
-        assert row.demand > row.capacity and row.optimal is optimal
+        assert row.optimal is optimal and (row.demand > row.capacity if optimal else row.demand is None)
 
 
 def test_new_provider(spark):
@@ -174,3 +175,57 @@ def test_groups_have_ends_of_their_own(spark):
     for wrong in ({"secondary": "sum_md"}, {"method": "sum"}, {"init": "nearest"}):
         with pytest.raises(InvalidInstance):
             solver.solve(o, p, partition_by="grp", mode="distributed", **wrong)
+
+
+def dual(spark, sf, tmp_path, inst, dim=2):
+    """The optimum by enumeration of provider subsets, in SQL over the rows of a small instance."""
+    from minimax_match import oracles as sql
+
+    con = duckdb.connect()
+    for name, side, key in (("o", inst.customers, "o_id"), ("p", inst.providers, "p_id")):
+        rows = side.select("grp", F.col(key).alias("id"), "w", *[F.col("x")[i].alias(f"x{i}") for i in range(dim)]).toPandas()
+        con.register(f"{name}_rows", rows)
+    found = con.execute(sql.dual_sql("o AS (SELECT * FROM o_rows), p AS (SELECT * FROM p_rows)", sql.d2_sql(dim))).fetchall()
+    return dict(found)
+
+
+def test_small_instances_equal_the_dual(spark, sf, tmp_path):
+    few = {"customers": "c_custkey < 60", "suppliers": "s_suppkey < 6"}
+    for k, dim in ((2, 2), (3, 2), (4, 3), (4, 5)):
+        inst = wl.default(spark, sf, twice_k=k, dim=dim, **few)
+        want = dual(spark, sf, tmp_path, inst, dim)
+        for method in ("exchange", "threshold"):
+            assert {r.grp: r.mmd for r in q.mmd_of(inst, method).collect()} == want
+    unit = wl.unit(spark, sf, n=8)
+    want = dual(spark, sf, tmp_path, unit)
+    assert {r.grp: r.mmd for r in q.mmd_of(unit, "threshold_unit").collect()} == want
+    assert {r.grp: r.mmd for r in planar_unit_match(unit).collect()} == want
+
+
+def test_unit_methods_agree_on_whole_tables(spark, sf):
+    rows = {q.QUERIES[f"unit_{m}"](spark, sf).first().mmd for m in ("exchange", "classical", "planar")}
+    assert len(rows) == 1
+
+
+def test_extreme_matches_and_counts(spark):
+    a = spark.createDataFrame([(0, 1, 1, 2, 5), (0, 2, 1, 1, 9), (0, 3, 2, 1, 9), (1, 1, 1, 1, 4)], "grp long, o_id long, p_id long, w long, cost long")
+    assert {tuple(r)[:2] for r in quality.extreme_matches(a).collect()} == {(0, 2), (0, 3), (1, 1)}
+    sums = {r.grp: (r.sum_md, r.n_matches) for r in quality.sum_md(a, root=False).collect()}
+    assert sums == {0: (28.0, 3), 1: (4.0, 1)} and quality.count_full_unit(4) == 24
+    flow = spark.createDataFrame([(0, 1, 1, 0, 5), (0, 2, 1, 3, 9)], "grp long, o_id long, p_id long, flow long, cost long")
+    assert [tuple(r) for r in network.assignment_from_flow(flow).collect()] == [(0, 2, 1, 3, 9)]
+
+
+def test_broken_assignments_are_found(spark):
+    o = validate(frame(spark, [(1, [0, 0], 2), (2, [10, 0], 2)], "o_id"), frame(spark, [(1, [0, 0], 2), (2, [10, 0], 2)], "p_id"))
+    crossed = spark.createDataFrame([(0, 1, 2, 2, 100), (0, 2, 1, 2, 100)], "grp long, o_id long, p_id long, w long, cost long")
+    assert {(r.o_id, r.p_id) for r in quality.blocking_pairs(crossed, o).collect()} == {(1, 1), (2, 2)}
+    over = spark.createDataFrame([(0, 1, 1, 3, 0)], "grp long, o_id long, p_id long, w long, cost long")
+    assert quality.capacity_violations(over, o.providers).count() == 1 and quality.demand_violations(over, o.customers).count() == 2
+
+
+def test_satisfiable_customers(spark):
+    inst = validate(frame(spark, [(1, [0, 0], 1), (2, [2, 0], 1), (3, [90, 0], 1)], "o_id"), frame(spark, [(1, [1, 0], 1), (2, [4, 0], 1), (3, [60, 0], 1)], "p_id"))
+    held = spark.createDataFrame([(0, 2, 1, 1, 1), (0, 3, 3, 1, 900)], "grp long, o_id long, p_id long, w long, cost long")
+    got = {r.o_id: r.satisfiable for r in local.satisfiable_groups(inst, held, 9).collect()}
+    assert got == {1: True, 2: True, 3: False}  # 1 takes the place of 2, which goes on to provider 2

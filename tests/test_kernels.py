@@ -126,7 +126,7 @@ def test_unit_methods_agree(n, seed):
     x, y = rng.integers(0, 20, (n, 2)), rng.integers(0, 20, (n, 2))
     d = ((x[:, None] - y[None]) ** 2).sum(2).tolist()
     ones = np.ones(n, int)
-    assert unit.brute_force(d) == unit.threshold_unit(from_points(ones, ones, x, y)) == unit.planar_unit(x, y) == ex.chain_exchange(from_points(ones, ones, x, y)).longest()[0]
+    assert unit.brute_force(d) == unit.threshold_unit(from_points(ones, ones, x, y))[0] == unit.planar_unit(x, y) == ex.chain_exchange(from_points(ones, ones, x, y)).longest()[0]
 
 
 def test_sparse_instances():
