@@ -11,7 +11,9 @@ from pyspark.sql import SparkSession
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 from minimax_match import queries as q  # noqa: E402
-from minimax_match.operators import local, quality  # noqa: E402
+from minimax_match.kernels.flows import ALGORITHMS  # noqa: E402
+from minimax_match.operators import frames, local, quality  # noqa: E402
+from minimax_match.plans.tables import release  # noqa: E402
 from minimax_match.sources import workloads as wl  # noqa: E402
 
 
@@ -19,18 +21,27 @@ def workloads(spark, d):
     def mmd(inst, method, **options):
         return lambda: quality.mmd(local.split(local.solve_groups(inst, method, **options))[0]).collect()
 
+    for table in ("customer", "orders"):
+        inst = wl.against_parts(spark, d, table)
+        for init in ("fair", "order"):
+            yield f"cardinality_{table}_exchange_{init}", mmd(inst, "exchange", init=init)
     customers = wl.read(spark, d, "customer").count()
     default = wl.parts(spark, d, n=customers, ratio=10)
-    yield "cardinality_exchange_fair", mmd(default, "exchange")
-    yield "cardinality_exchange_order", mmd(default, "exchange", init="order")
+    for init in ("fair", "order"):
+        yield f"cardinality_exchange_{init}", mmd(default, "exchange", init=init)
     yield "cardinality_ap_fair", mmd(default, "exchange", neighbours="list")
+    yield "driving_proxy_exchange_fair", mmd(q._with_costs(default, wl.driving_proxy), "exchange")
+    yield "driving_proxy_exchange_order", mmd(q._with_costs(default, wl.driving_proxy), "exchange", init="order")
     fifth = wl.parts(spark, d, n=customers // 5, ratio=10)
     yield "cardinality_fifth_exchange_fair", mmd(fifth, "exchange")
-    for algo in ("level_blocking", "two_tree", "incremental_two_tree", "highest_label", "fifo_label"):
+    for algo in ALGORITHMS:
         yield f"cardinality_fifth_threshold_{algo}", mmd(fifth, "threshold", flow=algo, variant="bracket")
-    yield "regions_exchange_fair", mmd(wl.regions(spark, d), "exchange")
-    yield "regions_exchange_order", mmd(wl.regions(spark, d), "exchange", init="order")
-    yield "driving_proxy_exchange_fair", mmd(q._with_costs(wl.parts(spark, d, n=customers // 5, ratio=10), wl.driving_proxy), "exchange")
+    yield "driving_proxy_fifth_threshold", mmd(q._with_costs(fifth, wl.driving_proxy), "threshold", variant="bracket")
+    yield "scalability_line_items_fair", mmd(wl.line_items(spark, d), "exchange")
+    yield "scalability_line_items_order", mmd(wl.line_items(spark, d), "exchange", init="order")
+    for init in ("fair", "order"):
+        yield f"regions_exchange_{init}", mmd(wl.regions(spark, d), "exchange", init=init)
+    yield "distributed_bulk_customers_parts", lambda: quality.mmd(frames.bulk_exchange(wl.against_parts(spark, d, "customer"))[0]).collect()
     yield "unit_weights_exchange", mmd(wl.unit(spark, d, n=1000), "exchange")
     yield "unit_weights_planar", lambda: _planar(wl.unit(spark, d, n=1000))
     for name in ("exchange_fair_by_nation", "knn_join", "network_edges", "quality_ratios", "reverse_nn_counts"):
@@ -57,6 +68,7 @@ def main():
         run()
         times[name] = round(time.perf_counter() - began, 3)
         print(f"{name}: {times[name]}", file=sys.stderr, flush=True)
+        release(spark)
     print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": d.rstrip("/").rsplit("sf", 1)[-1]}))
 
 
