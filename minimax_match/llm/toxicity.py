@@ -161,7 +161,8 @@ class RatioModel:
 
     An n-gram that neither class has seen more than DISCOUNT times has the shared probability times each class's backoff share, so
     its ratio is that of the shares, whatever the shared probability: one table of n-grams and one of
-    contexts hold all ratios that aren't zero.
+    contexts hold all ratios that aren't zero. The smaller class leaves more to the shared model, which would
+    make texts of unknown words look like it, so a ratio of shares only counts against toxicity.
     """
 
     def __init__(self, toxic: list[str], ordinary: list[str], order: int = ORDER):
@@ -172,7 +173,7 @@ class RatioModel:
         shared = SharedBackoff(counts, told, order).of
         self.gram = {g: math.log(a.probability(g, shared[g]) / b.probability(g, shared[g])) for g in told}
         ratios = {h: math.log(a.backoff(h) / b.backoff(h)) for h in a.total}
-        self.context = {h: r for h, r in ratios.items() if r}
+        self.context = {h: r for h, r in ratios.items() if r < 0}  # what nobody has said is no evidence of toxicity
         self.known: dict[str, float] = {}
 
     def word(self, w: str) -> float:

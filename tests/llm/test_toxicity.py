@@ -110,11 +110,15 @@ def test_ratios_equal_the_definitions():
     make = lambda n, favour: [" ".join(rng.choice(stems) + rng.choice(["", favour, "d"]) for _ in range(12)) for _ in range(n)]
     toxic, ordinary = make(7, "rr"), make(19, "d")
     for order in (3, 5, 8):
-        model = tx.RatioModel(toxic, ordinary, order)
+        model, counts = tx.RatioModel(toxic, ordinary, order), [tx.gram_counts(c, order) for c in (toxic, ordinary)]
         for w in ("abra", "cabrr", "abrard", "unseen", "dabd", "a"):
             marked = f" {w} "
-            p = [[naive_probability(c, toxic + ordinary, marked, i, order) for i in range(1, len(marked))] for c in (toxic, ordinary)]
-            assert abs(model.word(w) - (np.log(p[0]).sum() - np.log(p[1]).sum())) < 1e-9
+            total = 0.0
+            for i in range(1, len(marked)):
+                p = [naive_probability(c, toxic + ordinary, marked, i, order) for c in (toxic, ordinary)]
+                told = max(c[marked[max(0, i - order + 1) : i + 1]] for c in counts) > 2
+                total += np.log(p[0] / p[1]) if told else min(0.0, np.log(p[0] / p[1]))
+            assert abs(model.word(w) - total) < 1e-9
 
 
 def test_probabilities_sum_to_one():
