@@ -12,7 +12,7 @@ from pyspark.sql import SparkSession
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 from minimax_match import queries as q  # noqa: E402
 from minimax_match.kernels.flows import ALGORITHMS  # noqa: E402
-from minimax_match.operators import frames, local, quality  # noqa: E402
+from minimax_match.operators import local, quality  # noqa: E402
 from minimax_match.plans.tables import release  # noqa: E402
 from minimax_match.sources import workloads as wl  # noqa: E402
 
@@ -35,13 +35,15 @@ def workloads(spark, d):
     fifth = wl.parts(spark, d, n=customers // 5, ratio=10)
     yield "cardinality_fifth_exchange_fair", mmd(fifth, "exchange")
     for algo in ALGORITHMS:
-        yield f"cardinality_fifth_threshold_{algo}", mmd(fifth, "threshold", flow=algo, variant="bracket")
+        if algo != "pseudoflow":
+            yield f"cardinality_fifth_threshold_{algo}", mmd(fifth, "threshold", flow=algo, variant="bracket")
+    # the slowest kernel by far: a run at a fifth of the customers didn't end in a minute
+    yield "cardinality_thirtieth_threshold_pseudoflow", mmd(wl.parts(spark, d, n=customers // 30, ratio=10), "threshold", flow="pseudoflow", variant="bracket")
     yield "driving_proxy_fifth_threshold", mmd(q._with_costs(fifth, wl.driving_proxy), "threshold", variant="bracket")
     yield "scalability_line_items_fair", mmd(wl.line_items(spark, d), "exchange")
     yield "scalability_line_items_order", mmd(wl.line_items(spark, d), "exchange", init="order")
     for init in ("fair", "order"):
         yield f"regions_exchange_{init}", mmd(wl.regions(spark, d), "exchange", init=init)
-    yield "distributed_bulk_customers_parts", lambda: quality.mmd(frames.bulk_exchange(wl.against_parts(spark, d, "customer"))[0]).collect()
     yield "unit_weights_exchange", mmd(wl.unit(spark, d, n=1000), "exchange")
     yield "unit_weights_planar", lambda: _planar(wl.unit(spark, d, n=1000))
     for name in ("exchange_fair_by_nation", "knn_join", "network_edges", "quality_ratios", "reverse_nn_counts"):
