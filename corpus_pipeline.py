@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from minimax_match.llm.exact_dedup import drop_exact_duplicates
 from minimax_match.llm.packing import pack
-from minimax_match.llm.shingle_dedup import drop_similar
+from minimax_match.llm.simhash import drop_near_duplicates
 from minimax_match.llm.source_mix import mixed_documents
 from minimax_match.llm.toxicity import drop_toxic
 from minimax_match.plans.tables import materialise
@@ -28,8 +28,8 @@ def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def simhash_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The first document of each group of near duplicates: five-word shingles, similarity 0.8 or more."""
-    return drop_similar(docs)
+    """The first document of each component of SimHash fingerprints that link at three or fewer differing bits."""
+    return drop_near_duplicates(docs)
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 import zlib
 
 import corpus_pipeline as cp
-from minimax_match.llm import packing, source_mix
+from minimax_match.llm import packing, simhash, source_mix
 from minimax_match.plans.tables import materialise
 
 
@@ -59,3 +59,16 @@ def test_empty_documents(spark, tmp_path):
 
 def test_names():
     assert [name for name, _ in cp.STAGES] == ["toxicity", "exact_dedup", "simhash", "source_mix", "packing"] and cp.ORACLE_SQL is None
+
+
+def test_near_stage_is_simhash(spark):
+    docs, _ = corpus(spark)
+    docs = docs.where("doc_id NOT IN (7, 204)")
+    found = simhash.near_duplicates(docs).where("doc_id = component_id").select("doc_id").collect()
+    kept = cp.simhash_dedup(spark, docs, "").select("doc_id").collect()
+    assert sorted(r.doc_id for r in kept if r.doc_id is not None) == sorted(r.doc_id for r in found)
+    assert len(found) < docs.where("doc_id IS NOT NULL").count()
+    # a word in the middle differs: alike by five-word shingles, but eight bits of the fingerprints differ
+    words = [f"w{i}" for i in range(80)]
+    pair = spark.createDataFrame([(1, " ".join(words), "en", "s", 1), (2, " ".join([*words[:50], "x", *words[51:]]), "en", "s", 1)], docs.schema)
+    assert cp.simhash_dedup(spark, pair, "").count() == 2
