@@ -148,3 +148,51 @@ def test_grid_edges_equal_all_pairs():
     near, whole = from_points(ones, ones[:100], x, y, 10**8), from_points(ones[:50], ones[:100], x[:50], y)
     cut = whole.restricted(10**8)
     assert near.start[:51].tolist() == cut.start.tolist() and (near.provider[: cut.start[-1]] == cut.provider).all()
+
+
+def test_missing_pairs_are_not_stored():
+    n = 20_000
+    problem = from_edges(np.ones(n, int), np.full(n, 2), np.arange(n), np.arange(n), np.arange(n) + 1)
+    whole, top = completed(problem)  # all pairs would take 6 GB
+    assert whole.nbytes == problem.nbytes and top == n + 1 == whole.cost_of(0, 1)
+    assert ex.chain_exchange(whole).longest() == (n, n - 1, n - 1)
+
+
+@settings(max_examples=60, deadline=None)
+@given(instances(), st.integers(0, 10**6))
+def test_sparse_instances_have_the_optimum_of_flows(inst, seed):
+    whole = from_points(*inst)
+    keep = np.random.default_rng(seed).random(len(whole.cost)) < 0.6
+    owner = np.repeat(np.arange(whole.n), np.diff(whole.start))
+    problem = from_edges(whole.need, whole.room, owner[keep], whole.provider[keep], whole.cost[keep])
+    try:
+        best = threshold(problem)[0]
+    except ex.Infeasible:
+        best = None
+    for init in ("fair", "order"):
+        for neighbours in ("range", "list"):
+            filled, top = completed(problem)
+            found = ex.chain_exchange(filled, init, neighbours).longest()[0]
+            assert found == (top if best is None else best)
+
+
+def test_cancelling_follows_only_what_changed():
+    rng = np.random.default_rng(3)
+    need = rng.integers(1, 9, 300)
+    problem = from_points(need, np.full(20, -(-need.sum() // 20)), rng.integers(0, 10**6, (300, 2)), rng.integers(0, 10**6, (20, 2)))
+    a, walked = ex.order_init(problem), []
+    search, follow = ex.Searcher(a), ex.Forest.follow
+    ex.Forest.follow = lambda forest, customers: follow(forest, walked.append(len(customers := list(customers))) or customers)
+    try:
+        while ex.swap(a, search, *a.longest()[1:], a.longest()[0]):
+            assert ex.find_cycle(a, range(300)) is None
+    finally:
+        ex.Forest.follow = follow
+    assert walked[0] == 300 and len(walked) > 50 and np.mean(walked[1:]) < 30
+
+
+def test_lists_are_walked_up_to_the_limit_only():
+    rng = np.random.default_rng(5)
+    problem = from_points(np.ones(200, int), np.full(50, 4), rng.integers(0, 10**6, (200, 2)), rng.integers(0, 10**6, (50, 2)))
+    ex.chain_exchange(problem, "fair", "list")
+    assert 0 < problem.counters["list_rows"] < problem.counters["list_calls"] * 50

@@ -88,3 +88,19 @@ def test_an_unknown_start_is_refused():
         run_kernel(PointProblem(*instance(1)), "exchange", {"init": "nearest"})
     with pytest.raises(ValueError):
         run_kernel(PointProblem(*instance(1)), "exchange", {"neighbours": "tree"})
+
+
+def test_the_fair_start_holds_few_pairs_at_once(monkeypatch):
+    # customers far from all providers: a ring that reaches one provider reaches nearly all pairs
+    rng = np.random.default_rng(2)
+    data = rng.integers(1, 5, 200), np.full(60, 20), rng.integers(0, 1000, (200, 2)), rng.integers(0, 1000, (60, 2)) + 10**6
+    whole, most, reach = ex.fair_init(PointProblem(*data)), [0], PointProblem.reach
+
+    def watched(self, *args, **options):
+        found = reach(self, *args, **options)
+        most[0] = max(most[0], 0 if found is None else len(found[0]))
+        return found
+
+    monkeypatch.setattr(PointProblem, "reach", watched)
+    monkeypatch.setattr("minimax_match.kernels.points.MOST", 500)
+    assert ex.fair_init(PointProblem(*data)).matches() == whole.matches() and 0 < most[0] <= 500
