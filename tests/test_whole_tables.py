@@ -15,3 +15,8 @@ def test_queries_without_sql_read_whole_tables(spark, sf, monkeypatch):
     q.QUERIES["quality_ratios"](spark, sf)
     want = [(wl.read(spark, sf, a).count(), wl.read(spark, sf, b).count()) for a, b in (("lineitem", "part"), ("customer", "supplier"))]
     assert [(i.customers.count(), i.providers.count()) for i in seen[:2]] == want
+
+
+def test_the_three_ways_read_given_tables(spark):
+    files = {f.rsplit("/", 1)[1] for f in q.QUERIES["toy_three_ways"](spark, sf).inputFiles()}
+    assert files == {"customer.parquet", "nation.parquet", "region.parquet"}
