@@ -17,6 +17,6 @@ def test_queries_without_sql_read_whole_tables(spark, sf, monkeypatch):
     assert [(i.customers.count(), i.providers.count()) for i in seen[:2]] == want
 
 
-def test_the_three_ways_read_given_tables(spark):
+def test_the_three_ways_read_given_tables(spark, sf):
     files = {f.rsplit("/", 1)[1] for f in q.QUERIES["toy_three_ways"](spark, sf).inputFiles()}
     assert files == {"customer.parquet", "nation.parquet", "region.parquet"}
