@@ -196,3 +196,22 @@ def test_lists_are_walked_up_to_the_limit_only():
     problem = from_points(np.ones(200, int), np.full(50, 4), rng.integers(0, 10**6, (200, 2)), rng.integers(0, 10**6, (50, 2)))
     ex.chain_exchange(problem, "fair", "list")
     assert 0 < problem.counters["list_rows"] < problem.counters["list_calls"] * 50
+
+
+def test_many_long_matches_are_exchanged_at_once():
+    rng = np.random.default_rng(8)
+    need = rng.integers(1, 9, 1200)
+    inst = need, np.full(60, -(-need.sum() // 60)), rng.integers(0, 10**6, (1200, 2)), rng.integers(0, 10**6, (60, 2))
+    best, one, whole = threshold(from_points(*inst))[0], ex.SINGLY, {}
+    for init, neighbours in (("order", "range"), ("fair", "list")):
+        for singly in (one, -1):
+            ex.SINGLY, problem = singly, from_points(*inst)
+            try:
+                a = ex.chain_exchange(problem, init, neighbours)
+            finally:
+                ex.SINGLY = one
+            assert a.longest()[0] == best and not any(a.lack) and (a.free >= 0).all() and ex.find_cycle(a, range(1200)) is None
+            need_of, room_of = ex.hall_witness(problem, problem.witness, best)
+            assert need_of > room_of
+            whole[singly] = problem.counters["range_calls" if neighbours == "range" else "list_calls"]
+        assert problem.counters["r_extreme"] > 500 and 4 * whole[one] < whole[-1]
