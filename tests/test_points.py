@@ -104,3 +104,28 @@ def test_the_fair_start_holds_few_pairs_at_once(monkeypatch):
     monkeypatch.setattr(PointProblem, "reach", watched)
     monkeypatch.setattr("minimax_match.kernels.points.MOST", 500)
     assert ex.fair_init(PointProblem(*data)).matches() == whole.matches() and 0 < most[0] <= 500
+
+
+def test_methods_store_no_more_pairs_than_they_can_need():
+    from minimax_match.kernels.threshold import threshold
+
+    rng = np.random.default_rng(11)
+    need, x, y = rng.integers(1, 9, 3000), rng.integers(0, 10**6, (3000, 2)), rng.integers(0, 10**6, (200, 2))
+    room = np.full(200, 2 * need.sum() // 200)
+    best, all_pairs = threshold(from_points(need, room, x, y))[0], 3000 * 200
+    for method, options in (("threshold", {"flow": "fifo_label"}), ("threshold", {"variant": "bracket"}), ("threshold", {"variant": "cutjump"}), ("exchange", {"neighbours": "list"})):
+        matches, stats = run_kernel(PointProblem(need, room, x, y), method, options)
+        assert max(c for *_, c in matches) == best and stats["bytes"] < 16 * all_pairs
+        assert sum(w for _, _, w, _ in matches) == need.sum()
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.integers(0, 10**6))
+def test_least_total_of_points_equals_that_of_stored_pairs(seed):
+    rng = np.random.default_rng(seed)
+    n, m = rng.integers(1, 40), rng.integers(1, 12)
+    need, x, y = rng.integers(1, 9, n), rng.integers(0, 300, (n, 2)), rng.integers(0, 300, (m, 2))
+    room = np.full(m, -(-need.sum() // m) + rng.integers(0, 2))
+    total = lambda matches: sum(w * round(c**0.5 * 1000) for _, _, w, c in matches)
+    found = run_kernel(PointProblem(need, room, x, y), "sum", {})[0]
+    assert total(found) == total(run_kernel(from_points(need, room, x, y), "sum", {})[0]) and sum(w for _, _, w, _ in found) == need.sum()
