@@ -42,6 +42,17 @@ def test_nothing_is_left_to_single_exchanges():
     assert ex.certified(a)[0] and problem.counters["waves"] > 10
 
 
+def test_a_match_of_many_chains_counts_as_many():
+    """Few stores, many documents: 64 whole matches would take thousands of chains before the rest is broken at once."""
+    rng = np.random.default_rng(4)
+    need = np.r_[np.full(30, 200), np.ones(3000, int)]
+    room = np.full(6, -(-need.sum() // 6))
+    problem = PointProblem(need, room, rng.integers(0, 10**4, (3030, 2)), rng.integers(0, 10**4, (6, 2)))
+    a = ex.chain_exchange(problem, "order")
+    assert problem.counters["waves"] > 0 and problem.counters["chains"] < 1000
+    assert a.longest()[0] == threshold(problem.restricted(None), variant="cutjump")[0]
+
+
 def test_too_many_pairs_are_not_stored(monkeypatch):
     monkeypatch.setattr(waves, "STORED", 100)
     problem = tight(5, 400, 40, 10**6)
