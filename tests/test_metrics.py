@@ -42,3 +42,12 @@ def test_made_relations_give_what_the_stored_ones_give(spark, sf, name, cost, me
         plan = raw._jdf.queryExecution().toString()
         answers.append(({tuple(r) for r in quality.mmd(local.split(raw)[0]).collect()}, "p_w" in plan))
     assert answers[0] == (answers[1][0], False) and answers[1][1]  # no row of the relation is shuffled
+
+
+def test_few_flow_tests_are_left_by_the_bound():
+    rng = np.random.default_rng(9)
+    need = rng.integers(1, 9, 500)
+    inst = need, rng.multinomial(need.sum(), np.full(40, 1 / 40)), rng.integers(0, 10**6, (500, 2)), rng.integers(0, 10**6, (40, 2))
+    best, stored = threshold(PointProblem(*inst, metric=LINF).restricted(None), variant="cutjump")[0], bounded(PointProblem(*inst, metric=LINF))
+    assert stored.proven < best <= stored.cost.max() and threshold(stored)[0] == best
+    assert (np.unique(stored.cost) > stored.proven).sum() < 200
