@@ -5,11 +5,12 @@ import pytest
 from pyspark.sql import functions as F
 
 from minimax_match import queries as q
+from minimax_match import solver
 from minimax_match.kernels import bulk, waves
 from minimax_match.kernels import exchange as ex
 from minimax_match.kernels.points import PointProblem
 from minimax_match.model import Instance, merged
-from minimax_match.operators import local
+from minimax_match.operators import frames, local
 from minimax_match.sources import workloads as wl
 
 
@@ -73,3 +74,23 @@ def test_orders_at_one_place_are_one(spark, sf, monkeypatch):
     assert seen[0].customers.count() == inst.customers.count()
     monkeypatch.undo()
     assert q.mmd_of(one, "exchange").collect() == q.QUERIES["cardinality_orders_fair"](spark, sf).collect()
+
+
+def test_small_groups_are_exchanged_in_tasks_and_large_ones_on_frames(spark, sf, monkeypatch):
+    inst = wl.by_nation(spark, sf, twice_k=4)
+    best = {r.grp: r.mmd for r in q.mmd_of(inst, "exchange").collect()}
+    whole, seen = frames.bulk_exchange, []
+    monkeypatch.setattr(frames, "bulk_exchange", lambda part, init: seen.append({r.grp for r in part.customers.select("grp").distinct().collect()}) or whole(part, init))
+    assert {r.grp: r.mmd for r in q.QUERIES["bulk_exchange_by_nation"](spark, sf).collect()} == best and not seen
+    sizes = {r.grp: r["count"] for r in inst.customers.select("grp").unionByName(inst.providers.select("grp")).groupBy("grp").count().collect()}
+    most = max(sizes.values())
+    monkeypatch.setattr(solver, "LOCAL_POINTS", most - 1)
+    found = solver.bulk_exchange(inst)
+    assert {r.grp: r.mmd for r in q.quality.mmd(found).collect()} == best and seen == [{g for g, n in sizes.items() if n == most}]
+
+
+def test_a_group_without_providers_has_no_assignment():
+    none = np.zeros((0, 2), int)
+    with pytest.raises(ex.Infeasible):
+        bulk.exchange(PointProblem([1], [], [[0, 0]], none))
+    assert bulk.exchange(PointProblem([], [3], none, [[0, 0]])).longest() is None
