@@ -5,8 +5,9 @@ from dataclasses import replace
 import numpy as np
 import pytest
 
+from minimax_match import queries
 from minimax_match.functions import geometry as geo
-from minimax_match.kernels.points import L1, LINF, SQUARED, PointProblem
+from minimax_match.kernels.points import DRIVING, L1, LINF, SQUARED, PointProblem
 from minimax_match.kernels.problem import from_edges
 from minimax_match.kernels.threshold import bounded, threshold
 from minimax_match.operators import local, quality
@@ -51,3 +52,25 @@ def test_few_flow_tests_are_left_by_the_bound():
     best, stored = threshold(PointProblem(*inst, metric=LINF).restricted(None), variant="cutjump")[0], bounded(PointProblem(*inst, metric=LINF))
     assert stored.proven < best <= stored.cost.max() and threshold(stored)[0] == best
     assert (np.unique(stored.cost) > stored.proven).sum() < 200
+
+
+@pytest.mark.parametrize("wide", (4, 300, 10**6))
+def test_reach_and_bound_of_driving_costs(wide):
+    rng = np.random.default_rng(wide)
+    x, y = rng.integers(0, wide, (90, 2)), rng.integers(0, wide, (40, 2))
+    problem = PointProblem(np.ones(90, int), np.full(40, 3), x, y, metric=DRIVING)
+    whole = DRIVING.cost(np.repeat(x, 40, axis=0), np.tile(y, (90, 1))).reshape(90, 40)
+    assert problem.widest() >= whole.max()
+    for limit in np.quantile(whole, [0, 0.02, 0.3, 1]).astype(int).tolist():
+        at, p, cost = problem.reach(np.arange(90), limit)
+        assert len(at) == (whole <= limit).sum() and (whole[at, p] == cost).all()
+
+
+def test_driving_costs_are_made_in_the_tasks(spark, sf):
+    inst = wl.by_nation(spark, sf)
+    answers = []
+    for given in (replace(inst, metric="driving"), _with_costs(inst, wl.driving_proxy)):
+        raw = local.solve_groups(given, "exchange", init="order", neighbours="list")
+        answers.append({tuple(r) for r in quality.mmd(local.split(raw)[0]).collect()})
+    plan = queries.QUERIES["noneuclid_driving"](spark, sf)._jdf.queryExecution().toString()
+    assert answers[0] == answers[1] and "p_w" not in plan  # rows of the relation were joined and shuffled
