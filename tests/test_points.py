@@ -129,3 +129,15 @@ def test_least_total_of_points_equals_that_of_stored_pairs(seed):
     total = lambda matches: sum(w * round(c**0.5 * 1000) for _, _, w, c in matches)
     found = run_kernel(PointProblem(need, room, x, y), "sum", {})[0]
     assert total(found) == total(run_kernel(from_points(need, room, x, y), "sum", {})[0]) and sum(w for _, _, w, _ in found) == need.sum()
+
+
+def test_lists_are_stored_up_to_a_bound_that_holds_and_never_as_python_lists():
+    rng = np.random.default_rng(5)
+    need, x, y = rng.integers(1, 9, 3000), rng.integers(0, 10**6, (3000, 2)), rng.integers(0, 10**6, (200, 2))
+    room = rng.multinomial(need.sum(), np.full(200, 1 / 200))  # no slack: the longest match of a start is nearly the widest pair
+    for init in ("fair", "order"):
+        best, _ = run_kernel(PointProblem(need, room, x, y), "exchange", {"init": init})
+        listed, stats = run_kernel(PointProblem(need, room, x, y), "exchange", {"init": init, "neighbours": "list"})
+        assert max(c for *_, c in listed) == max(c for *_, c in best) and sum(w for _, _, w, _ in listed) == need.sum()
+        assert stats["bytes"] < 16 * 3000 * 200 / 2 and "list_calls" in stats  # was above all pairs
+    assert not hasattr(ex.Searcher(ex.fair_init(PointProblem(need, room, x, y).restricted(None)), "list"), "lists")
