@@ -141,3 +141,18 @@ def test_lists_are_stored_up_to_a_bound_that_holds_and_never_as_python_lists():
         assert max(c for *_, c in listed) == max(c for *_, c in best) and sum(w for _, _, w, _ in listed) == need.sum()
         assert stats["bytes"] < 16 * 3000 * 200 / 2 and "list_calls" in stats  # was above all pairs
     assert not hasattr(ex.Searcher(ex.fair_init(PointProblem(need, room, x, y).restricted(None)), "list"), "lists")
+
+
+@pytest.mark.parametrize("turn, most", [(1, 1 << 22), (7, 1 << 22), (256, 1 << 22), (64, 40)])
+def test_the_order_start_looks_up_many_at_once(turn, most, monkeypatch):
+    rng = np.random.default_rng(turn)
+    for wide in (5, 10**6):
+        need, x, y = rng.integers(1, 9, 500), rng.integers(0, wide, (500, 2)), rng.integers(0, wide, (60, 2))
+        data = need, rng.multinomial(need.sum(), np.full(60, 1 / 60)), x, y
+        monkeypatch.setattr("minimax_match.kernels.points.TURN", turn)
+        monkeypatch.setattr("minimax_match.kernels.points.MOST", most)
+        calls, reach = [0], PointProblem.reach
+        monkeypatch.setattr(PointProblem, "reach", lambda self, *v, **k: calls.__setitem__(0, calls[0] + 1) or reach(self, *v, **k))
+        assert ex.order_init(PointProblem(*data)).matches() == ex.order_init(from_points(*data)).matches()
+        assert turn != 256 or calls[0] < 500  # was at least one for each customer
+        monkeypatch.undo()
