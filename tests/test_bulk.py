@@ -94,3 +94,11 @@ def test_a_group_without_providers_has_no_assignment():
     with pytest.raises(ex.Infeasible):
         bulk.exchange(PointProblem([1], [], [[0, 0]], none))
     assert bulk.exchange(PointProblem([], [3], none, [[0, 0]])).longest() is None
+
+
+def test_documents_at_one_place_are_placed_as_one(spark, sf):
+    inst = wl.document_placement(spark, sf)
+    found = [tuple(r) for r in q.QUERIES["document_placement"](spark, sf).collect()]
+    assert found == [tuple(r) for r in q.mmd_of(inst, "exchange").collect()]
+    plan = q.QUERIES["document_placement"](spark, sf)._jdf.queryExecution().toString()
+    assert "min(o_id" in plan or "min('o_id" in plan  # every document was a customer of its own
